@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowreal.llm import html_text, quality, toxicity
+from narrowreal.llm import bpe, html_text, quality, toxicity
 from narrowreal.llm.common import held_out, table
 
 
@@ -22,6 +22,20 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def vocabulary(path: str | None = None) -> bpe.Vocabulary:
+    """The tokenizer file of the queries; ``path`` names another."""
+    if path is None:
+        from narrowreal import _tokenizer_assets
+
+        path = _tokenizer_assets.path("word_bpe_49k.json")
+    with open(path, encoding="utf-8") as f:
+        return bpe.Vocabulary(f.read())
+
+
+def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.round_trip(table(spark, sf_dir, "documents"), vocabulary(), ["doc_id"])
+
+
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     machine = quality.train(docs, table(spark, sf_dir, "labels"))
@@ -30,7 +44,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_text": op1_html_text, "op7_toxicity": op7_toxicity, "op10_quality": op10_quality}
+    return {"op1_html_text": op1_html_text, "op7_toxicity": op7_toxicity, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
 
 
 def oracle_sql() -> dict[str, str]:
