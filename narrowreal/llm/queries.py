@@ -7,8 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowreal.llm import bpe, html_text, quality, toxicity
-from narrowreal.llm.common import held_out, table
+from narrowreal.llm import bpe, html_text, quality, token_store, toxicity, warc
+from narrowreal.llm.common import cut, held_out, scratch_path, table
 
 
 def op1_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -22,18 +22,32 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-def vocabulary(path: str | None = None) -> bpe.Vocabulary:
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Archives and sorted runs are written, the index is merged, and the rows come from the archives, each found by its index entry."""
+    folder = scratch_path(spark, "warc")
+    files = cut(warc.write(table(spark, sf_dir, "pages"), folder), "warc-files")
+    index = warc.capture_index(spark, folder)
+    return warc.read_indexed(folder, index).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def op5_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    folder = scratch_path(spark, "tokens")
+    token_store.write(table(spark, sf_dir, "documents"), folder, tokenizer_text())
+    return token_store.read_digests(spark, folder)
+
+
+def tokenizer_text(path: str | None = None) -> str:
     """The tokenizer file of the queries; ``path`` names another."""
     if path is None:
         from narrowreal import _tokenizer_assets
 
         path = _tokenizer_assets.path("word_bpe_49k.json")
     with open(path, encoding="utf-8") as f:
-        return bpe.Vocabulary(f.read())
+        return f.read()
 
 
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return bpe.round_trip(table(spark, sf_dir, "documents"), vocabulary(), ["doc_id"])
+    return bpe.round_trip(table(spark, sf_dir, "documents"), bpe.Vocabulary(tokenizer_text()), ["doc_id"])
 
 
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,8 +58,18 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_text": op1_html_text, "op7_toxicity": op7_toxicity, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
+    return {"op1_html_text": op1_html_text, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
+
+
+OP4_SQL = """
+WITH p AS (
+  SELECT page_id, strlen(coalesce(html, '')) AS payload_bytes, sha256(coalesce(html, '')) AS payload_digest FROM pages
+), f AS (SELECT *, CASE WHEN payload_bytes >= 100 THEN min(page_id) OVER (PARTITION BY payload_digest) ELSE page_id END AS first_id FROM p)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN page_id = first_id THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id <> first_id THEN first_id END AS refers_to
+FROM f
+"""
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op4_warc": OP4_SQL}
