@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowreal.llm import bpe, html_text, quality, token_store, toxicity, warc
+from narrowreal.llm import bpe, fingerprint, html_text, quality, token_store, toxicity, warc
 from narrowreal.llm.common import cut, held_out, scratch_path, table
 
 
@@ -22,6 +22,10 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def op3_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.fingerprint_pairs(table(spark, sf_dir, "documents"))
+
+
 def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Archives and sorted runs are written, the index is merged, and the rows come from the archives, each found by its index entry."""
     folder = scratch_path(spark, "warc")
@@ -58,7 +62,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_text": op1_html_text, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
+    return {"op1_html_text": op1_html_text, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
 
 
 OP4_SQL = """
