@@ -25,6 +25,7 @@ import heapq
 import json
 import re
 import unicodedata
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -118,23 +119,32 @@ class Vocabulary:
 
 
 class Splitter:
-    """Cuts a text into pieces: an int is the id of an added token, a str is a normalised word."""
+    """Cuts a text into words: an int is the id of an added token, a str is a normalised word."""
 
     def __init__(self, vocab: Vocabulary):
         pattern = regex.compile(vocab.pattern)
-        self.words, self.spans = pattern.findall, pattern.finditer
+        self.find, self.spans = pattern.findall, pattern.finditer
+        # texts within Latin-1, by far the most, go through the faster standard pattern engine
+        small = vocab.pattern
+        for kind in (r"\p{L}", r"\p{N}"):
+            small = small.replace(kind, spans_of([c for c in range(256) if regex.match(kind, chr(c))]))
+        self.find_small = re.compile(small).findall
         self.lower, self.marks = vocab.lower, vocab.marks
         self.odd = re.compile("[" + spans_of([*self.lower, *map(ord, self.marks)]) + "]").search
         self.added = vocab.added
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(vocab.added, key=len, reverse=True))) + ")") if vocab.added else None
 
-    def _cut_words(self, text: str) -> list[str]:
-        """Words of one stretch of raw text, as the library's Unicode version has letters and lower case."""
+    def words(self, text: str) -> list[str]:
+        """Words of a stretch of text, as the library's Unicode version has letters, numbers and lower case."""
         if text.isascii():
-            return self.words(text.lower())
+            return self.find_small(text.lower())
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
-        if not self.odd(text):
-            return self.words(text)
+        try:
+            text.encode("latin-1")
+            return self.find_small(text)
+        except UnicodeEncodeError:
+            if not self.odd(text):
+                return self.find(text)
         text = text.translate(self.lower)
         shown = "".join("!" if c in self.marks else c for c in text)
         return [text[m.start() : m.end()] for m in self.spans(shown)]
@@ -143,11 +153,11 @@ class Splitter:
         if not text:
             return []
         if self.cut and any(s in text for s in self.added):
-            pieces: list = []
+            words: list = []
             for part in self.cut.split(text):
-                pieces += [self.added[part]] if part in self.added else self._cut_words(part)
-            return pieces
-        return self._cut_words(text)
+                words += [self.added[part]] if part in self.added else self.words(part)
+            return words
+        return self.words(text)
 
 
 def merge_words(words: list[bytes], v: Vocabulary) -> list[np.ndarray]:
@@ -224,11 +234,14 @@ class Encoder:
         self.known: dict = {i: np.array([i], "<u4").tobytes() for i in self.vocab.added.values()}
 
     def _learn(self, words: set) -> None:
+        """Remember the ids of words that were not met before."""
         if len(self.known) + len(words) > self.keep:
             self._forget()
-        new = [w for w in words if w not in self.known]
-        for w, ids in zip(new, merge_words([w.encode("utf-8", "surrogatepass") for w in new], self.vocab)):
-            self.known[w] = ids.astype("<u4").tobytes()
+        new = words - self.known.keys()
+        self.known.update(zip(new, self.encode_words(new)))
+
+    def encode_words(self, words: set[str]) -> list[bytes]:
+        return [ids.astype("<u4").tobytes() for ids in merge_words([w.encode("utf-8", "surrogatepass") for w in words], self.vocab)]
 
     def batch(self, texts: list[str | None], chars: int = 4_000_000):
         """The ids of each text, as bytes; words are merged together for about ``chars`` characters of text."""
@@ -238,7 +251,7 @@ class Encoder:
             held.append(self.split(t))
             size += len(t or "")
             if size >= chars or k == len(texts) - 1:
-                self._learn({w for p in held for w in p if isinstance(w, str)})
+                self._learn(set(chain.from_iterable(held)))
                 for p in held:
                     yield b"".join([self.known[w] for w in p])
                 held, size = [], 0

@@ -89,7 +89,7 @@ def with_next(df: DataFrame, columns: list[str], ranges: int) -> DataFrame:
     starts = "array(" + ", ".join(f"{x}L" if x > -(2**63) else "-9223372036854775807L - 1L" for x in bounds) + ")"
     placed = df.withColumn("__range", range_of("__key", bounds)).withColumn(
         "__at",
-        F.explode(
+        F.explode_outer(
             F.expr(
                 f"if({starts}[__range] = __key, array(struct(__range as r, false as copy), struct(if(__range = 0, {last}, __range - 1) as r, true as copy)), "
                 "array(struct(__range as r, false as copy)))"

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowreal.llm import bpe, fingerprint, html_text, quality, token_store, toxicity, warc
+from narrowreal.llm import bpe, decontaminate, fingerprint, html_text, quality, token_store, toxicity, warc
 from narrowreal.llm.common import cut, held_out, scratch_path, table
 
 
@@ -50,6 +50,10 @@ def tokenizer_text(path: str | None = None) -> str:
         return f.read()
 
 
+def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(table(spark, sf_dir, "documents"), bpe.Vocabulary(tokenizer_text()), ["doc_id"])
 
@@ -62,7 +66,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_text": op1_html_text, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
+    return {"op1_html_text": op1_html_text, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op8_decontaminate": op8_decontaminate, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
 
 
 OP4_SQL = """
@@ -76,4 +80,4 @@ FROM f
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_warc": OP4_SQL}
+    return {"op4_warc": OP4_SQL, "op8_decontaminate": decontaminate.SQL}

@@ -27,6 +27,7 @@ from __future__ import annotations
 
 import hashlib
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -85,15 +86,12 @@ class LibraryEncoder(bpe.Encoder):
 
         super().__init__(vocab, keep)
         self.model = Tokenizer.from_str(text).model
-        self.symbols = bpe.byte_symbols()
-
-    def _learn(self, words: set) -> None:
-        if len(self.known) + len(words) > self.keep:
-            self._forget()
-        for w in words:
-            if w not in self.known:
-                seen = "".join([self.symbols[b] for b in w.encode("utf-8", "surrogatepass")])
-                self.known[w] = np.array([t.id for t in self.model.tokenize(seen)], "<u4").tobytes()
+        self.symbols = {b: c for b, c in enumerate(bpe.byte_symbols()) if chr(b) != c}
+
+    def encode_words(self, words: set[str]) -> list[bytes]:
+        tokenize, symbols = self.model.tokenize, self.symbols
+        seen = (w if w.isascii() and w.isprintable() else w.encode("utf-8", "surrogatepass").decode("latin-1").translate(symbols) for w in words)
+        return [array("I", [t.id for t in tokenize(s)]).tobytes() for s in seen]
 
 
 def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None:
