@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowreal.llm import bpe, decontaminate, fingerprint, html_text, quality, token_store, toxicity, warc
+from narrowreal.llm import bpe, decontaminate, fingerprint, html_text, near_duplicates, quality, token_store, toxicity, warc
 from narrowreal.llm.common import cut, held_out, scratch_path, table
 
 
@@ -22,6 +22,11 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = near_duplicates.find(table(spark, sf_dir, "documents"), size=2, percent=80)
+    return found.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+
+
 def op3_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.fingerprint_pairs(table(spark, sf_dir, "documents"))
 
@@ -66,7 +71,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_text": op1_html_text, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op8_decontaminate": op8_decontaminate, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
+    return {"op1_html_text": op1_html_text, "op2_near_duplicates": op2_near_duplicates, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op8_decontaminate": op8_decontaminate, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
 
 
 OP4_SQL = """
