@@ -1,11 +1,17 @@
-"""Corpus cleaning pipeline; stages are added as their operators land."""
+"""Corpus cleaning pipeline: quality classifier, line dedup, near-dedup, decontamination, BPE.
+
+Each stage takes (spark, docs, sf_dir), works on all that its predecessor kept and returns the columns of
+documents; the last one returns the token digests of the documents that are left. SQL cannot express the classifier
+or the encoder, so ORACLE_SQL is None and tests hold each stage against brute force.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from narrowreal.llm import quality
-from narrowreal.llm.common import table
+from narrowreal.llm import bpe, decontaminate, line_dedup, near_duplicates, quality
+from narrowreal.llm.common import cut, table
+from narrowreal.llm.queries import tokenizer_text
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -14,13 +20,33 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return quality.score(docs, machine).where("score >= 0.3").select(docs.columns)
 
 
-STAGES = [("quality", quality_stage)]
+def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Lines alike an earlier line go; text and n_chars follow."""
+    return line_dedup.dedup(docs)
+
+
+def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates (five-word shingles, 0.8) stays."""
+    return near_duplicates.keep_one(docs, size=5, percent=80)
+
+
+def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a twentieth or more of their words in benchmark windows go."""
+    return decontaminate.clean(docs, table(spark, sf_dir, "benchmark"))
+
+
+def token_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Ids and decoded text of what is left, as digests."""
+    return bpe.round_trip(docs, bpe.Vocabulary(tokenizer_text()), ["doc_id"])
+
+
+STAGES = [("quality", quality_stage), ("line_dedup", line_stage), ("near_dedup", near_stage), ("decontaminate", benchmark_stage), ("bpe", token_stage)]
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the documents table."""
+    """All stages over the documents table; each result is written before the next stage reads it."""
     docs = table(spark, sf_dir, "documents")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    for name, stage in STAGES[:-1]:
+        docs = cut(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

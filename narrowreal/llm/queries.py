@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from narrowreal.llm import bpe, decontaminate, fingerprint, html_text, near_duplicates, quality, token_store, toxicity, warc
+from narrowreal.llm import bpe, decontaminate, fingerprint, html_text, line_dedup, near_duplicates, quality, token_store, toxicity, warc
 from narrowreal.llm.common import cut, held_out, scratch_path, table
 
 
@@ -15,6 +15,10 @@ def op1_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.report(table(spark, sf_dir, "documents"))
+
+
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = toxicity.train(docs, table(spark, sf_dir, "labels"))
@@ -71,7 +75,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_text": op1_html_text, "op2_near_duplicates": op2_near_duplicates, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op7_toxicity": op7_toxicity, "op8_decontaminate": op8_decontaminate, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
+    return {"op1_html_text": op1_html_text, "op2_near_duplicates": op2_near_duplicates, "op3_fingerprint": op3_fingerprint, "op4_warc": op4_warc, "op5_token_store": op5_token_store, "op6_line_dedup": op6_line_dedup, "op7_toxicity": op7_toxicity, "op8_decontaminate": op8_decontaminate, "op9_bpe": op9_bpe, "op10_quality": op10_quality}
 
 
 OP4_SQL = """
