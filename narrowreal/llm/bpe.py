@@ -237,7 +237,7 @@ class Encoder:
         """Remember the ids of words that were not met before."""
         if len(self.known) + len(words) > self.keep:
             self._forget()
-        new = words - self.known.keys()
+        new = {w for w in words if w not in self.known}
         self.known.update(zip(new, self.encode_words(new)))
 
     def encode_words(self, words: set[str]) -> list[bytes]:

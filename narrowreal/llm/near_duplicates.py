@@ -56,7 +56,7 @@ class Shingler:
         if not words:
             return np.zeros(0, np.uint64)
         known = self.known
-        new = set(words) - known.keys()
+        new = {w for w in words if w not in known}  # not a difference of key views, which walks all of known
         if new:
             if len(known) + len(new) > self.keep:
                 known.clear()
