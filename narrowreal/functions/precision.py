@@ -43,7 +43,7 @@ def explain_bits(df: DataFrame, col: str, p: int) -> DataFrame:
     """Sign, exponent, mantissa and the kept bits of each value."""
     f = fraction_bits(p)
 
-    @F.pandas_udf("sign string, exponent int, mantissa string, kept string")
+    @F.pandas_udf("sign string, exponent int, mantissa string, kept string")  # a session is running here
     def bits(v: pd.Series) -> pd.DataFrame:
         raw = v.to_numpy(np.float64).view(np.uint64)
         exponent = ((raw >> np.uint64(52)) & np.uint64(0x7FF)).astype(np.int64) - 1023

@@ -6,31 +6,32 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StructType
 
 from narrowreal.functions.precision import fraction_bits
 from narrowreal.plans.sparse import vote
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def nr_encode(v: pd.Series, p: pd.Series) -> pd.Series:
     """floor(v * 2^f) of each value; null stays null."""
     scale = p.map(lambda x: float(1 << fraction_bits(int(x))))
     return np.floor(v * scale).astype("Int64")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def nr_decode(code: pd.Series, p: pd.Series) -> pd.Series:
     scale = p.map(lambda x: 2.0 ** -fraction_bits(int(x)))
     return pd.Series([None if pd.isna(c) else round(c * s, int(d)) for c, s, d in zip(code, scale, p)], dtype="float64")
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(IntegerType())
 def nr_vote(plane: pd.Series) -> int:
     """Majority candidate of a group's bytes."""
     return vote(plane.dropna().to_numpy(np.uint8))[0]
 
 
-@F.udtf(returnType="row_id: long, value: double")
+@F.udtf(returnType=StructType().add("row_id", LongType()).add("value", DoubleType()))
 class NrUnpack:
     """Rows of one encoded run: nr_unpack(first_row, p, base, codes)."""
 

@@ -10,8 +10,9 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import TimestampNTZType
 
 from narrowreal.operators import segments
 from narrowreal.operators.encoded import Encoded, encode
@@ -30,7 +31,17 @@ def scratch(spark: SparkSession, name: str) -> str:
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = f"{sf_dir}/events.parquet"
-    return spark.readStream.schema(spark.read.parquet(path).schema).option("pathGlobFilter", "events*.parquet").parquet(sf_dir)
+    found = spark.readStream.schema(spark.read.parquet(path).schema).option("pathGlobFilter", "events*.parquet").parquet(sf_dir)
+    return found.withColumn("ts", instant(F.col("ts"))) if isinstance(found.schema["ts"].dataType, TimestampNTZType) else found
+
+
+def instant(ts: Column) -> Column:
+    """A wall-clock time taken as UTC, as the instant that watermarks need, whatever the session's zone is."""
+    return F.convert_timezone(F.lit("UTC"), F.current_timezone(), ts).cast("timestamp")
+
+
+def wall_clock(ts: Column) -> Column:
+    return F.convert_timezone(F.current_timezone(), F.lit("UTC"), ts.cast("timestamp_ntz"))
 
 
 def encoded_stream(spark: SparkSession, sf_dir: str, spec: ColumnSpec) -> Encoded:
