@@ -69,6 +69,7 @@ class Vocabulary:
 
     def __init__(self, text: str):
         spec = json.loads(text)
+        self.text_hash = hashlib.sha256(text.encode()).hexdigest()
         steps = spec["normalizer"]["normalizers"]
         cuts = spec["pre_tokenizer"]["pretokenizers"]
         model = spec["model"]
@@ -226,7 +227,7 @@ def merge_words(words: list[bytes], v: Vocabulary) -> list[np.ndarray]:
 class Encoder:
     """Encodes batches of texts to little-endian unsigned 32-bit ids; remembers up to ``keep`` words."""
 
-    def __init__(self, vocab: Vocabulary, keep: int = 400_000):
+    def __init__(self, vocab: Vocabulary, keep: int = 600_000):
         self.vocab, self.keep, self.split = vocab, keep, Splitter(vocab)
         self._forget()
 
@@ -257,6 +258,17 @@ class Encoder:
                 held, size = [], 0
 
 
+_KEPT: dict = {}
+
+
+def kept(kind: type, *args):
+    """An encoder that stays in the Python worker between tasks, with the words it knows; one of each kind."""
+    old = _KEPT.get(kind)
+    if old is None or old.vocab.text_hash != args[0].text_hash:
+        _KEPT[kind] = old = kind(*args)
+    return old
+
+
 def decode(ids: bytes, vocab: Vocabulary) -> str:
     """Tokens of the ids joined by a space, as a file without a decoder asks; special tokens stay."""
     tokens = vocab.tokens
@@ -274,7 +286,7 @@ def with_ids(docs: DataFrame, vocab: Vocabulary, finish, schema: str, keep: list
         from pyspark.sql.pandas.types import to_arrow_schema
 
         vocab = shared.value
-        encoder = Encoder(vocab)
+        encoder = kept(Encoder, vocab)
         added = [to_arrow_schema(out).field(i) for i in range(len(keep), len(out))]
         for b in batches:
             rows = [finish(ids, vocab) for ids in encoder.batch(b.column("text").to_pylist())]

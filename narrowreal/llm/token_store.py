@@ -81,7 +81,7 @@ def merkle(digests: list[bytes]) -> bytes:
 class LibraryEncoder(bpe.Encoder):
     """Encodes words with the tokenizers library's model."""
 
-    def __init__(self, vocab: bpe.Vocabulary, text: str, keep: int = 400_000):
+    def __init__(self, vocab: bpe.Vocabulary, text: str, keep: int = 600_000):
         from tokenizers import Tokenizer
 
         super().__init__(vocab, keep)
@@ -105,7 +105,7 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
         from pyspark import TaskContext
 
         vocab, text = shared.value
-        encoder, gears = LibraryEncoder(vocab, text), _gears(vocab.size)
+        encoder, gears = bpe.kept(LibraryEncoder, vocab, text), _gears(vocab.size)
         part, row, seen = TaskContext.get().partitionId(), 0, set()
         names = ["kind", "key", "doc_id", "n", "sizes", "body"]
 
