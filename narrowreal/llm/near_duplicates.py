@@ -6,10 +6,10 @@ one group of each collection, so 100 tables of 4 rows cost 40 minhashes instead
 meets in no table with probability 7e-5, of likeness 0.9 with 1e-7.
 
 Equal sets are one class from the start. Each class sends its keys (two integers and its size) to one shuffle; keys of one
-class go. Candidates are then compared in rounds, so that no group of near copies is ever expanded into all its pairs: in a
-first and second round each class meets a few leaders of its buckets; what is linked becomes one component;
-then all pairs that share a bucket, fit in size and still lie in different components are compared, except pairs within the
-bucket's most common component. Pairs in one component need no comparison, as the component is what is asked for.
+class go. No group of near copies is expanded into all its pairs: each class is first compared with its pivot, the class with the
+most company among those that share a bucket with it. What is linked is one component. Classes that their pivot's component does
+not hold then meet all classes of the same pivot, block against block inside a task; last, classes of different pivots that
+share a bucket and are still apart meet as pairs. Pairs in one component need no comparison, as the component is asked for.
 Every link is confirmed on the full sets (64-bit shingle hashes). Components come from alternating star contraction.
 
 Defined cases: null or empty text has an empty set and links with nothing; fewer words than ``size`` are one shingle; rows
@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from narrowreal.llm.common import cut
 
 SIDE, ROWS = 10, 2
-LEADERS = 4
+BLOCK = 128
 _M = np.uint64(0xFF51AFD7ED558CCD)
 
 
@@ -146,6 +146,58 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return common.where(f"100 * both >= {percent} * (total - both)").select("u", "v")
 
 
+def _block_links(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between classes of one pivot that its own component does not hold yet.
+
+    Within a pivot's group, blocks of about BLOCK stragglers (not in the pivot's component) meet blocks of about BLOCK members;
+    a pair of blocks is one row, compared inside its task, and only links come out.
+    """
+    home = placed.select(F.col("id").alias("pivot"), F.col("comp").alias("home"))
+    rows = placed.join(home, "pivot").withColumn("astray", F.col("comp") != F.col("home"))
+    count = rows.groupBy("pivot").agg(F.count("*").alias("size"), F.count_if("astray").alias("lost")).where("lost > 0")
+    id_type = placed.schema["id"].dataType.simpleString()
+    full = rows.join(count, "pivot").join(sets, "id").select("pivot", "size", "lost", "astray", F.struct("id", "comp", "h").alias("x"))
+
+    def blocks(df: DataFrame, total: str, name: str) -> DataFrame:
+        number = F.pmod(F.xxhash64("x.id"), F.ceil(F.col(total) / BLOCK).cast("long")).alias("block")
+        return df.groupBy("pivot", number).agg(F.collect_list("x").alias(name)).drop("block")
+
+    met = blocks(full.where("astray"), "lost", "xs").join(blocks(full, "size", "ys"), "pivot").select("xs", "ys")
+
+    def compare(batches):
+        for b in batches:
+            for xs, ys in zip(b.column("xs"), b.column("ys")):
+                us, vs = [], []
+                (xi, xc, xh), (yi, yc, yh) = (_columns(z.values) for z in (xs, ys))
+                # incidence matrices over the shingles of the smaller side
+                words = np.unique(np.concatenate(xh)) if xh else np.zeros(0, np.int64)
+                both = _incidence(xh, words) @ _incidence(yh, words).T
+                total = np.array([len(h) for h in xh])[:, None] + np.array([len(h) for h in yh])[None, :] - both
+                hit = (100 * both >= percent * total - 1e-6) & (xc[:, None] != yc[None, :])
+                for i, j in zip(*np.nonzero(hit)):
+                    us.append(max(xi[i], yi[j]))
+                    vs.append(min(xi[i], yi[j]))
+                if us:
+                    kind = xs.values.field("id").type
+                    yield pa.RecordBatch.from_arrays([pa.array(us, kind), pa.array(vs, kind)], ["u", "v"])
+
+    return met.mapInArrow(compare, f"u {id_type}, v {id_type}").distinct()
+
+
+def _columns(values) -> tuple[list, np.ndarray, list[np.ndarray]]:
+    lists = values.field("h")
+    flat, at = lists.values.to_numpy(), lists.offsets.to_numpy()
+    return values.field("id").to_pylist(), np.array(values.field("comp").to_pylist()), [flat[i:j] for i, j in zip(at[:-1], at[1:])]
+
+
+def _incidence(sets: list[np.ndarray], words: np.ndarray) -> np.ndarray:
+    out = np.zeros((len(sets), len(words)), np.float32)
+    for i, h in enumerate(sets):
+        at = np.minimum(np.searchsorted(words, h), max(0, len(words) - 1))
+        out[i, at[words[at] == h] if len(words) else at] = 1
+    return out
+
+
 def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row."""
     signed = cut(signatures(docs, size), "signatures")
@@ -168,26 +220,26 @@ def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
 
     texts = docs.select(F.col("doc_id").alias("id"), "text").join(wanted, "id", "left_semi")
     sets = cut(texts.mapInArrow(full, f"id {id_type}, h array<long>"), "sets")
-    links, comp = None, None
-    for turn in range(3):
-        here = shared if comp is None else shared.join(comp, "id", "left")
-        here = here.withColumn("comp", F.col("id") if comp is None else F.coalesce("comp", "id"))
-        if turn < 2:
-            heads = [F.min(F.struct(F.xxhash64("id", F.lit(turn * LEADERS + r)).alias("rank"), F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"))).alias(f"l{r}") for r in range(LEADERS)]
-            led = here.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), *heads).where("lo <> hi")
-            met = here.join(led, "key").select("id", "n", "comp", F.expr("inline(array(" + ", ".join(f"struct({r} as r, l{r} as l)" for r in range(LEADERS)) + "))"))
-            met = met.where(F.col("comp") != F.col("l.c")).where(_fits("n", "l.m", percent))
-            pairs = met.groupBy("id", "r").agg(F.min("l").alias("l")).select(F.greatest("id", "l.v").alias("u"), F.least("id", "l.v").alias("v")).distinct()
-        else:
-            common = here.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.mode("comp", True).alias("most")).where("lo <> hi").select("key", "most")
-            alive = here.join(common, "key")
-            x = alive.where("comp <> most").select("key", "id", "n", "comp")
-            y = alive.select("key", F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"), (F.col("comp") == F.col("most")).alias("main"))
-            met = x.join(y, "key").where("comp <> c and (main or id < v)").where(_fits("n", "m", percent))
-            pairs = met.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
-        new = _confirmed(pairs, sets, percent)
-        links = cut(new if links is None else new.unionAll(links), "links")
-        comp = components(links)
+    # the pivot of a class: of all that share a bucket with it, the one with the most company
+    crowd = shared.groupBy("key").agg(F.count("*").alias("c"))
+    fame = shared.join(crowd, "key").groupBy("id").agg(F.sum("c").alias("fame"))
+    known = cut(shared.join(fame, "id"), "fame")
+    best = known.groupBy("key").agg(F.max(F.struct("fame", F.col("id").alias("v"), F.col("n").alias("m"))).alias("l"))
+    pivots = cut(known.join(best, "key").groupBy("id").agg(F.max("l").alias("l"), F.first("n").alias("n")).select("id", "n", F.col("l.v").alias("pivot"), F.col("l.m").alias("m")), "pivots")
+    pairs = pivots.where("id <> pivot").where(_fits("n", "m", percent)).select(F.greatest("id", "pivot").alias("u"), F.least("id", "pivot").alias("v")).distinct()
+    links = cut(_confirmed(pairs, sets, percent), "pivot-links")
+    comp = components(links)
+    placed = cut(pivots.select("id", "n", "pivot").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")), "placed")
+    links = cut(links.unionAll(_block_links(placed, sets, percent)), "block-links")
+    comp = components(links)
+    # classes of different pivots that share a bucket and are still apart
+    here = known.select("key", "id", "n").join(placed.select("id", "pivot"), "id").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id"))
+    apart = here.groupBy("key").agg(F.min("pivot").alias("p0"), F.max("pivot").alias("p1"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("p0 <> p1 and c0 <> c1").select("key")
+    alive = cut(here.join(apart, "key", "left_semi"), "apart")
+    other = alive.select("key", F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"), F.col("pivot").alias("q"))
+    met = alive.join(other, "key").where("comp <> c and pivot <> q and id > v").where(_fits("n", "m", percent))
+    links = cut(links.unionAll(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent)), "links")
+    comp = components(links)
     reached = classes.select("set_key", "id").join(comp, "id", "left").select("set_key", F.coalesce("comp", "id").alias("class"))
     found = signed.select("doc_id", "n", "set_key").join(reached, "set_key", "left")
     alone = (F.col("n") == 0) | F.col("doc_id").isNull()
