@@ -7,8 +7,8 @@ per shard of recipes with its Merkle root, number of documents and of ids, and f
 Encoding: a document's ids, with the end id after them, are cut where a rolling hash over the last ``WINDOW``
 ids has its low bits at zero, so equal passages give equal chunks wherever they stand. A chunk is named by
 the SHA-256 of its ids as little-endian unsigned 32-bit integers and stored with two bytes an id where all ids
-fit. Chunks meet by digest in one shuffle, after each task has dropped its own repeats and Spark has
-combined again on the map side; a chunk that a third of all documents share therefore costs a row a task.
+fit. Chunks meet by digest in one shuffle, after each task has dropped its own repeats;
+a chunk that a third of all documents share therefore costs a row a task.
 Starts come from sums per shard, of which there are as many as partitions.
 
 Reading: every chunk is read from the files, its digest is checked against its body, and its length and crc32 are
@@ -55,9 +55,10 @@ def cuts(ids: np.ndarray, gears: np.ndarray) -> list[int]:
     if n <= LEAST:
         return [n]
     g = gears[ids]
-    h = np.zeros(n, np.uint64)
-    for k in range(WINDOW):
-        h[k:] = h[k:] + (g[: n - k] << np.uint64(k))
+    h, k = g.copy(), 1
+    while k < WINDOW:  # windows of k ids become windows of 2 k
+        h[k:] = h[k:] + (h[:-k] << np.uint64(k))
+        k *= 2
     marks = np.flatnonzero((h >> np.uint64(24)) % np.uint64(MEAN) == 0) + 1
     ends, at = [], 0
     for m in [*marks.tolist(), n]:
@@ -78,20 +79,36 @@ def merkle(digests: list[bytes]) -> bytes:
     return level[0]
 
 
-class LibraryEncoder(bpe.Encoder):
+class _Words(dict):
+    """Ids of words, as bytes; a word that is missing is encoded by the library and kept, up to ``keep`` of them."""
+
+    def __init__(self, model, vocab: bpe.Vocabulary, keep: int):
+        self.tokenize, self.keep, self.vocab = model.tokenize, keep, vocab
+        self.symbols = {b: c for b, c in enumerate(bpe.byte_symbols()) if chr(b) != c}
+
+    def __missing__(self, word) -> bytes:
+        if isinstance(word, int):  # an added token
+            return array("I", [word]).tobytes()
+        if len(self) >= self.keep:
+            self.clear()
+        seen = word if word.isascii() and word.isprintable() else word.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.symbols)
+        ids = self[word] = array("I", [t.id for t in self.tokenize(seen)]).tobytes()
+        return ids
+
+
+class LibraryEncoder:
     """Encodes words with the tokenizers library's model."""
 
     def __init__(self, vocab: bpe.Vocabulary, text: str, keep: int = 600_000):
         from tokenizers import Tokenizer
 
-        super().__init__(vocab, keep)
-        self.model = Tokenizer.from_str(text).model
-        self.symbols = {b: c for b, c in enumerate(bpe.byte_symbols()) if chr(b) != c}
+        self.vocab, self.split = vocab, bpe.Splitter(vocab)
+        self.known = _Words(Tokenizer.from_str(text).model, vocab, keep)
 
-    def encode_words(self, words: set[str]) -> list[bytes]:
-        tokenize, symbols = self.model.tokenize, self.symbols
-        seen = (w if w.isascii() and w.isprintable() else w.encode("utf-8", "surrogatepass").decode("latin-1").translate(symbols) for w in words)
-        return [array("I", [t.id for t in tokenize(s)]).tobytes() for s in seen]
+    def batch(self, texts: list[str | None]):
+        known = self.known
+        for t in texts:
+            yield b"".join([known[w] for w in self.split(t)])
 
 
 def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None:
@@ -147,7 +164,8 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
 
     both = docs.select("doc_id", "text").mapInArrow(run, f"kind int, key binary, doc_id {key}, n long, sizes array<int>, body binary")
     staged = f"{folder}/staged"
-    one = both.groupBy("kind", "key").agg(*(F.first(c).alias(c) for c in ("doc_id", "n", "sizes", "body")))
+    # tasks have dropped their own repeats, so a digest comes at most a few times a task; no second combining before the shuffle
+    one = both.repartition("kind", "key").dropDuplicates(["kind", "key"]).select("kind", "key", "doc_id", "n", "sizes", "body")
     one.write.partitionBy("kind").option("compression", "zstd").parquet(staged)
     recipes = spark.read.schema(one.schema).parquet(staged).where(F.col("kind") == RECIPE)
     numbered = (
