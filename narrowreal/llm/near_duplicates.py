@@ -31,6 +31,7 @@ from narrowreal.llm.common import cut
 
 SIDE, ROWS = 10, 2
 BLOCK = 128
+EDGES = 1_000_000
 _M = np.uint64(0xFF51AFD7ED558CCD)
 
 
@@ -120,15 +121,23 @@ def _shared_keys(rows: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(id, comp) of every node that an edge (u, v) touches: comp is the smallest node reachable."""
+    """(id, comp) of every node that an edge (u, v) touches: comp is the smallest node reachable.
+
+    Alternating stars: bigger neighbours hang on the smallest neighbour, then nodes on their smallest smaller one, until nothing
+    changes. Few edges go through few tasks (one for each EDGES of them), many through as many as the session has.
+    """
     edges, seen = cut(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u <> v").distinct(), "edges"), None
+    width = 4 + edges.count() // EDGES
+    few = (lambda df: df.coalesce(width)) if width < int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions")) else (lambda df: df)
+    edges = few(edges)
     while True:
         both = edges.unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(least.where("m < u").select("u", F.col("m").alias("v"))).distinct()
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(low.select("u", F.col("m").alias("v"))).distinct()
-        edges = cut(small, "stars")
+        least = few(both.groupBy("u").agg(F.min("v").alias("m"))).select("u", F.least("u", "m").alias("m"))
+        hung = few(both.where("v > u").join(least, "u")).select(F.col("v").alias("u"), F.col("m").alias("v"))
+        large = few(hung.unionAll(least.where("m < u").select("u", F.col("m").alias("v"))).distinct())
+        low = few(large.groupBy("u").agg(F.min("v").alias("m")))
+        moved = few(large.join(low, "u")).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        edges = cut(few(moved.unionAll(low.select("u", F.col("m").alias("v"))).distinct()), "stars")
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == seen:
             return edges.select(F.col("u").alias("id"), F.col("v").alias("comp")).unionAll(edges.select(F.col("v").alias("id"), F.col("v").alias("comp")).distinct())
@@ -230,16 +239,20 @@ def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     links = cut(_confirmed(pairs, sets, percent), "pivot-links")
     comp = components(links)
     placed = cut(pivots.select("id", "n", "pivot").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")), "placed")
-    links = cut(links.unionAll(_block_links(placed, sets, percent)), "block-links")
-    comp = components(links)
+    more = cut(_block_links(placed, sets, percent), "block-links")
+    if not more.isEmpty():
+        links = links.unionAll(more)
+        comp = components(links)
+    labels = cut(placed.select("id", "pivot").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")), "labels")
     # classes of different pivots that share a bucket and are still apart
-    here = known.select("key", "id", "n").join(placed.select("id", "pivot"), "id").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id"))
+    here = known.select("key", "id", "n").join(labels, "id")
     apart = here.groupBy("key").agg(F.min("pivot").alias("p0"), F.max("pivot").alias("p1"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("p0 <> p1 and c0 <> c1").select("key")
     alive = cut(here.join(apart, "key", "left_semi"), "apart")
     other = alive.select("key", F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"), F.col("pivot").alias("q"))
     met = alive.join(other, "key").where("comp <> c and pivot <> q and id > v").where(_fits("n", "m", percent))
-    links = cut(links.unionAll(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent)), "links")
-    comp = components(links)
+    more = cut(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent), "last-links")
+    if not more.isEmpty():
+        comp = components(links.unionAll(more))
     reached = classes.select("set_key", "id").join(comp, "id", "left").select("set_key", F.coalesce("comp", "id").alias("class"))
     found = signed.select("doc_id", "n", "set_key").join(reached, "set_key", "left")
     alone = (F.col("n") == 0) | F.col("doc_id").isNull()
