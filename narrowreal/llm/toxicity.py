@@ -58,7 +58,7 @@ def _windows(n: int, width: int) -> list[tuple[int, int]]:
 
 
 def fit(
-    rows: list[tuple[str, int]], buckets: int = 1 << 17, dim: int = 8, window: int = 16, epochs: int = 6, rate: float = 0.4, seed: int = 7
+    rows: list[tuple[str, int]], buckets: int = 1 << 20, dim: int = 6, window: int = 4, epochs: int = 4, rate: float = 0.4, start: float = 1.0, n_min: int = 3, n_max: int = 6, seed: int = 7
 ) -> SubwordModel:
     """Train embeddings and softmax jointly with Adagrad on (text, label) rows."""
     rng = np.random.default_rng(seed)
@@ -66,30 +66,45 @@ def fit(
     soft = rng.uniform(-0.5, 0.5, (2, dim)).astype(np.float32)
     bias = np.zeros(2, np.float32)
     g_emb, g_soft, g_bias = np.full(buckets, 1e-6, np.float32), 1e-6, 1e-6
-    known: dict[str, np.ndarray] = {}
-
-    def subwords(word: str) -> np.ndarray:
-        if (got := known.get(word)) is None:
-            got = known[word] = np.array(subword_buckets(word, buckets, 3, 5), np.int64)
-        return got
-
-    documents = []
+    places: dict[str, int] = {}
+    lists: list[np.ndarray] = []
+    documents = []  # word numbers; subwords are kept once a word
     for text, y in rows:
         words = _WORD.findall(text.lower())
+        for w in words:
+            if w not in places:
+                places[w] = len(lists)
+                lists.append(np.array(subword_buckets(w, buckets, n_min, n_max), np.int32))
         if words:
-            parts = [subwords(w) for w in words]
-            sizes = np.array([len(p) for p in parts])
-            documents.append((np.concatenate(parts), np.concatenate([[0], np.cumsum(sizes)]), y))
+            documents.append((np.array([places[w] for w in words], np.int32), y))
+    sizes = np.array([len(x) for x in lists] or [0], np.int64)
+    flat, offset = np.concatenate(lists) if lists else np.zeros(0, np.int32), np.concatenate([[0], np.cumsum(sizes)])
+
+    def subwords(words: np.ndarray) -> np.ndarray:
+        n = sizes[words]
+        return flat[np.repeat(offset[words] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())]
+
+    # start from what single subwords tell: shrunken log-odds of their documents in one dimension, read by the softmax
+    seen, totals = np.zeros((2, buckets), np.float32), np.ones(2)
+    for words, y in documents:
+        seen[y, np.unique(subwords(np.unique(words)))] += 1
+        totals[y] += 1
+    odds = np.log((seen[1] + 0.5) / totals[1]) - np.log((seen[0] + 0.5) / totals[0])
+    both = seen.sum(0)
+    emb[:, 0] = start * odds * both / (both + 3)
+    soft[:, 0] = -0.5, 0.5
+    del seen, odds, both
     for epoch in range(epochs):
         step = rate * (1 - epoch / epochs) + 0.02
         for k in rng.permutation(len(documents)):
-            ids, at, y = documents[k]
-            score = (emb[ids] @ (soft[1] - soft[0])).astype(np.float64)
-            total = np.concatenate([[0.0], np.cumsum(score)])
-            spans = _windows(len(at) - 1, window)
-            lo, hi = at[[a for a, _ in spans]], at[[b for _, b in spans]]
-            best = int(np.argmax((total[hi] - total[lo]) / (hi - lo)))
-            own = ids[lo[best] : hi[best]]
+            words, y = documents[k]
+            own, back_to = np.unique(words, return_inverse=True)
+            n = sizes[own]
+            score = np.add.reduceat(emb[subwords(own)] @ (soft[1] - soft[0]), np.concatenate([[0], np.cumsum(n)[:-1]])).astype(np.float64)
+            total, count = (np.concatenate([[0.0], np.cumsum(x[back_to])]) for x in (score, n))
+            spans = np.array(_windows(len(words), window))
+            best = int(np.argmax((total[spans[:, 1]] - total[spans[:, 0]]) / (count[spans[:, 1]] - count[spans[:, 0]])))
+            own = subwords(words[spans[best, 0] : spans[best, 1]])
             mean = emb[own].mean(0)
             logit = soft @ mean + bias
             p = np.exp(logit - logit.max())
@@ -104,7 +119,7 @@ def fit(
             share = (n / len(own)).astype(np.float32)
             g_emb[uniq] += share * share * float((back * back).mean())
             emb[uniq] -= (step * share / np.sqrt(g_emb[uniq]))[:, None] * back
-    return SubwordModel((emb @ (soft[1] - soft[0])).astype(np.float32), float(bias[1] - bias[0]), window)
+    return SubwordModel((emb @ (soft[1] - soft[0])).astype(np.float32), float(bias[1] - bias[0]), window, n_min, n_max)
 
 
 class Scorer:
@@ -146,7 +161,7 @@ class Scorer:
         return float(1 / (1 + np.exp(-np.clip(best + self.model.bias, -60, 60))))
 
 
-def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (6000, 2000), **options) -> SubwordModel:
+def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (4000, 2000), **options) -> SubwordModel:
     """Fit on at most ``per_class`` labelled rows (clean, toxic), none from the held-out fold."""
     rows = training_rows(docs, labels, "toxic", per_class).toArrow().sort_by("doc_id").to_pylist()
     return fit([(r["text"], r["y"]) for r in rows], **options)
