@@ -153,7 +153,7 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
                         size += len(body)
                     start = e
                 sizes = np.diff([0, *ends]).tolist()
-                rows.append((RECIPE, f"{part}/{row}".encode(), len(ids), sizes, b"".join(digests)))
+                rows.append((RECIPE, f"{part}/{row}".encode(), len(ids), sizes, merkle(digests) + b"".join(digests)))
                 at.append(i)
                 row += 1
                 if size > 4_000_000:
@@ -169,7 +169,7 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
     one.write.partitionBy("kind").option("compression", "zstd").parquet(staged)
     recipes = spark.read.schema(one.schema).parquet(staged).where(F.col("kind") == RECIPE)
     numbered = (
-        recipes.select("doc_id", F.col("n").alias("n_tokens"), "sizes", F.col("body").alias("digests"))
+        recipes.select("doc_id", F.col("n").alias("n_tokens"), "sizes", F.substring("body", 1, 32).alias("root"), F.expr("substring(body, 33)").alias("digests"))
         .repartitionByRange(F.col("doc_id").asc_nulls_first(), F.sha2("digests", 256))
         .withColumn("shard", F.spark_partition_id())
     )
@@ -179,12 +179,10 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
     sums = numbered.groupBy("shard").agg(F.sum("n_tokens").alias("ids"), F.count("*").alias("documents"))
     firsts = sums.withColumn("first", F.sum("ids").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1))).na.fill(0, ["first"])
     within = Window.partitionBy("shard").orderBy(F.col("doc_id").asc_nulls_first(), F.sha2("digests", 256))
-    root = F.udf(lambda d: merkle([d[i : i + 32] for i in range(0, len(d), 32)]), "binary")
     placed = (
         numbered.join(F.broadcast(firsts.select("shard", "first")), "shard")  # a row a partition
         .withColumn("start", F.col("first") + F.coalesce(F.sum("n_tokens").over(within.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
         .withColumn("position", F.row_number().over(within))
-        .withColumn("root", root("digests"))
         .select("doc_id", "shard", "position", "n_tokens", "start", "root", "digests", "sizes")
         .sortWithinPartitions("shard", "position")
     )
