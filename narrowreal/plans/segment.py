@@ -90,6 +90,8 @@ def encode(values: np.ndarray, spec: ColumnSpec, seg_id: int = 0, first_row: int
 
 def pack(values: np.ndarray, w: int) -> bytes:
     """Values of w bits, one after the other."""
+    if w <= 8:
+        return np.packbits(np.unpackbits(values.astype(np.uint8)[:, None], axis=1)[:, 8 - w :]).tobytes()
     return np.packbits((values[:, None] >> np.arange(w - 1, -1, -1)) & 1).tobytes()
 
 
@@ -100,6 +102,31 @@ def unpack(data: bytes, n: int, w: int) -> np.ndarray:
     return b.astype(np.int64) @ (1 << np.arange(w - 1, -1, -1, dtype=np.int64))
 
 
+def unpack_bytes(data: bytes, n: int, w: int) -> np.ndarray:
+    """Values of at most 8 bits: groups of eight values fill w whole bytes."""
+    raw = np.frombuffer(data, np.uint8)
+    if w == 1:
+        return np.unpackbits(raw, count=n)
+    groups = -(-n // 8)
+    b = np.zeros((groups, w + 1), np.uint16)
+    full = np.zeros(groups * w, np.uint8)
+    full[: len(raw)] = raw
+    b[:, :w] = full.reshape(groups, w)
+    out = np.empty((groups, 8), np.uint8)
+    for k in range(8):
+        byte, bit = divmod(k * w, 8)
+        out[:, k] = (((b[:, byte] << 8) | b[:, byte + 1]) >> (16 - w - bit)) & ((1 << w) - 1)
+    return out.ravel()[:n]
+
+
+def pick_bits(data: bytes, rows: np.ndarray, w: int) -> np.ndarray:
+    """Values of at most 8 bits of some rows: fixed widths make a row's place plain arithmetic."""
+    raw = np.frombuffer(data + b"\0", np.uint8)
+    at = rows * w
+    pair = (raw[at >> 3].astype(np.uint16) << 8) | raw[(at >> 3) + 1]
+    return ((pair >> (16 - w - (at & 7)).astype(np.uint16)) & ((1 << w) - 1)).astype(np.uint8)
+
+
 @dataclass
 class Stats:
     """What a filter touched, plane by plane."""
@@ -132,9 +159,16 @@ class Segment:
             if p["kind"] == "sparse":
                 self.parsed[i] = sparse.decode(self.n, p["frequent"], p["bitmap"], p["payload"])
             else:
-                self.parsed[i] = np.frombuffer(p["payload"], np.uint8) if p["width"] == 8 else unpack(p["payload"], self.n, p["width"]).astype(np.uint8)
+                self.parsed[i] = np.frombuffer(p["payload"], np.uint8) if p["width"] == 8 else unpack_bytes(p["payload"], self.n, p["width"])
         return self.parsed[i]
 
+    def plane_at(self, i: int, rows: np.ndarray) -> np.ndarray:
+        """A plane's bytes of some rows; a narrow plane that is not parsed yet is read at those rows alone."""
+        p = self.row["planes"][i]
+        if i not in self.parsed and p["kind"] == "dense" and p["width"] < 8 and 8 * len(rows) < self.n:
+            return pick_bits(p["payload"], rows, p["width"])
+        return self.plane(i)[rows]
+
     # -- filters
     def where(self, pred: Pred, candidates: np.ndarray | None = None, strategy: str = "adaptive", threshold: float = DENSITY, stats: Stats | None = None) -> np.ndarray:
         """Rows that satisfy ``pred``. candidates: rows still of interest (a bitmap from another operator)."""
@@ -206,7 +240,7 @@ class Segment:
             else:
                 if rows is None:
                     rows = np.flatnonzero(pending)
-                x, examined = self.plane(i)[rows], len(rows)
+                x, examined = self.plane_at(i, rows), len(rows)
                 if op in (">", ">="):
                     matched[rows[x > c]] = True
                 elif op in ("<", "<="):
@@ -230,7 +264,7 @@ class Segment:
             return None, out
         code = 0
         for i, s in enumerate(self.lay.shifts):
-            x = self.plane(i)[rows]
+            x = self.plane_at(i, rows)
             best = int(x.max() if kind == "max" else x.min())
             rows = rows[x == best]
             code += best << s
@@ -266,8 +300,8 @@ class Segment:
     def codes(self, planes: int | None = None, rows: np.ndarray | None = None) -> np.ndarray:
         total = np.zeros(self.n if rows is None else len(rows), np.int64)
         for i, s in enumerate(self.lay.shifts[: self.lay.k if planes is None else planes]):
-            x = self.plane(i)
-            total += (x if rows is None else x[rows]).astype(np.int64) << s
+            x = self.plane(i) if rows is None else self.plane_at(i, rows)
+            total += x.astype(np.int64) << s
         return total + self.lay.base
 
     def values(self, digits: int | None = None, rows: np.ndarray | None = None) -> np.ndarray:

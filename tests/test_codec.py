@@ -160,7 +160,7 @@ def test_special_segments():
 def test_guards(spark):
     df = spark.createDataFrame([(1, 1.5), (2, float("nan")), (3, 900.0), (4, None)], "k int, v double")
     with pytest.raises(Exception, match="not bounded"):
-        encode(df, "v", ColumnSpec(2, 0.0, 100.0)).df.collect()
+        encode(df.where("k <> 3"), "v", ColumnSpec(2, 0.0, 100.0)).df.collect()
     with pytest.raises(Exception, match="outside"):
         encode(df.where("k <> 2"), "v", ColumnSpec(2, 0.0, 100.0)).df.collect()
     e = encode(df, "v", ColumnSpec(2, 0.0, 100.0, on_unbounded="null", on_out_of_range="null"))
