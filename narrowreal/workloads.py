@@ -567,7 +567,8 @@ def w_slice_rows(spark, sf):
 def w_slice_time(spark, sf):
     ev = spark.read.parquet(f"{sf}/events.parquet")
     first = ev.agg(F.min("ts").alias("t")).select(F.expr("t + interval 1 day").alias("lo"), F.expr("t + interval 3 days").alias("hi")).first()
-    e = encode(ev.where((F.col("ts") >= F.lit(first.lo)) & (F.col("ts") <= F.lit(first.hi))).select("event_id", "value"), "value", ColumnSpec(2, 0.0, 1e6))
+    at = lambda t: F.lit(str(t)).cast(ev.schema["ts"].dataType)  # noqa: E731 - wall clock, whatever the zone of the session
+    e = encode(ev.where((F.col("ts") >= at(first.lo)) & (F.col("ts") <= at(first.hi))).select("event_id", "value"), "value", ColumnSpec(2, 0.0, 1e6))
     return e.where(Pred(">", 10.0)).decode().select("event_id", "value")
 
 
