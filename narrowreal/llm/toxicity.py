@@ -46,10 +46,10 @@ class SubwordModel:
 def subword_buckets(word: str, buckets: int, n_min: int, n_max: int) -> list[int]:
     """Hash buckets of the marked word and of its character n-grams."""
     marked = f"<{word}>"
-    grams = {marked}
-    for n in range(n_min, n_max + 1):
-        grams.update(marked[i : i + n] for i in range(len(marked) - n + 1))
-    return [xxhash.xxh32_intdigest(g.encode("utf-8", "surrogatepass")) % buckets for g in sorted(grams)]
+    size = len(marked)
+    grams = dict.fromkeys([marked, *[marked[i : i + n] for n in range(n_min, n_max + 1) for i in range(size - n + 1)]])
+    digest = xxhash.xxh32_intdigest
+    return [digest(g.encode("utf-8", "surrogatepass")) % buckets for g in grams]
 
 
 def _windows(n: int, width: int) -> list[tuple[int, int]]:
@@ -161,6 +161,16 @@ class Scorer:
         return float(1 / (1 + np.exp(-np.clip(best + self.model.bias, -60, 60))))
 
 
+_KEPT: list = []
+
+
+def _kept(model: SubwordModel) -> Scorer:
+    """The scorer of this Python worker: it keeps the words it knows from one task to the next of the same model."""
+    if not _KEPT or _KEPT[0].model is not model:
+        _KEPT[:] = [Scorer(model)]
+    return _KEPT[0]
+
+
 def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (4000, 2000), **options) -> SubwordModel:
     """Fit on at most ``per_class`` labelled rows (clean, toxic), none from the held-out fold."""
     rows = training_rows(docs, labels, "toxic", per_class).toArrow().sort_by("doc_id").to_pylist()
@@ -172,7 +182,7 @@ def score(docs: DataFrame, model: SubwordModel) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        scorer = Scorer(shared.value)
+        scorer = _kept(shared.value)
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([scorer(t.as_py()) for t in b.column("text")], pa.float64())], ["doc_id", "score"])
 
