@@ -170,8 +170,6 @@ class Encoded:
         """
         from decimal import Decimal
 
-        from pyspark.sql import Row  # noqa: F401
-
         unit = 2.0**-self.lay.f
         rest, accepted = self.df.where(self.valid), []
         for j in range(1, self.lay.k + 1):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -11,9 +12,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
+from narrowreal.functions.precision import fraction_bits
 from narrowreal.plans import segment as seg
-from narrowreal.plans.predicate import Pred, normalise
-from narrowreal.plans.spec import ColumnSpec, layout
+from narrowreal.plans.predicate import Pred
+from narrowreal.plans.spec import ColumnSpec, ceil_digits, floor_digits
 
 def fields() -> StructType:
     return StructType.fromDDL(seg.SCHEMA)
@@ -65,13 +67,17 @@ def prune(segments: DataFrame, pred: Pred, spec: ColumnSpec) -> DataFrame:
         return segments
     if pred.op in ("or", "not", "<>"):
         return segments
-    wide = layout(ColumnSpec(spec.precision, -(2.0 ** (52 - 36)) if spec.precision > 8 else -1e9, 2.0**16 if spec.precision > 8 else 1e9))
-    op, code = normalise(pred.op, pred.value, wide)
-    if op in ("all", "none"):
-        return segments if op == "all" else segments.where("false")
-    c = code + wide.base
+    c, p = pred.value, spec.precision
+    if math.isnan(c):
+        return segments.where("false")
+    if math.isinf(c):
+        return segments
+    low, high = floor_digits(c, p), ceil_digits(c, p)
+    if pred.op == "=" and low != high:
+        return segments.where("false")
+    c = math.floor(float(high if pred.op in (">=", "<") else low) * 2 ** fraction_bits(p))
     tests = {"=": f"min_code <= {c} and max_code >= {c}", ">": f"max_code > {c}", ">=": f"max_code >= {c}", "<": f"min_code < {c}", "<=": f"min_code <= {c}"}
-    return segments.where(tests[op])
+    return segments.where(tests[pred.op])
 
 
 def where(segments: DataFrame, pred: Pred, strategy: str = "adaptive", threshold: float = seg.DENSITY, bitmaps: DataFrame | None = None) -> DataFrame:

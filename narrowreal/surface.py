@@ -251,7 +251,7 @@ def r_agg_basic(spark, sf):
     e = enc(spark, sf, "lineitem", "l_extendedprice", 2, ["l_returnflag", "l_linestatus"])
     s = F.struct(*e.names)
     got = e.df.groupBy("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.sum(units(e.value())).alias("cents"), F.min(s).alias("a"), F.max(s).alias("b"))
-    value = lambda c: e.on(got.select("*")).lay and F.round(reduce(Column.__add__, [F.shiftleft(F.col(f"{c}.{n}").cast("long"), sh) for n, sh in zip(e.names, e.lay.shifts)], F.lit(e.lay.base).cast("long")) * 2.0**-e.lay.f, 2)
+    value = lambda c: F.round(reduce(Column.__add__, [F.shiftleft(F.col(f"{c}.{n}").cast("long"), sh) for n, sh in zip(e.names, e.lay.shifts)], F.lit(e.lay.base).cast("long")) * 2.0**-e.lay.f, 2)
     return got.select("l_returnflag", "l_linestatus", "n", "cents", value("a").alias("lo"), value("b").alias("hi"))
 
 

@@ -392,7 +392,7 @@ def w_warm_start(spark, sf):
     # positions equal key modulo segment size only where segments start at a multiple of it and keys are dense
     got = segments.where(s, Pred(">", 20.0), bitmaps=marks.mapInArrow(pack, "seg_id long, rows binary"))
     bit = F.expr("conv(hex(substring(rows, cast(position div 8 as int) + 1, 1)), 16, 10)").cast("int")
-    cells = got.select("seg_id", "rows", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("position")).where(F.expr("1 = 1") & (F.shiftright(bit, 0).bitwiseAND(F.expr("cast(shiftleft(1, 7 - position % 8) as int)")) > 0))
+    cells = got.select("seg_id", "rows", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("position")).where(bit.bitwiseAND(F.expr("cast(shiftleft(1, 7 - position % 8) as int)")) > 0)
     hits = cells.select((F.col("seg_id") * 4096 + F.col("position")).alias("row_id"))
     return hits.join(ev.select(F.col("event_id").alias("row_id"), F.col("value").alias("v")), "row_id")
 

@@ -221,3 +221,12 @@ def test_measures():
     assert metrics.io_ops("radix", 25, 10) == (2, 2) and metrics.io_ops("planes", 25, 10) == (3, 1)
     scores = metrics.radar({"x": {"a": {"d": 1.0}, "b": {"d": 3.0}, "c": {"d": 2.0}}})["x"]
     assert scores == {"a": 1.0, "b": 10.0, "c": 5.5}
+
+
+def test_pruning_beyond_any_fixed_range(spark):
+    df = spark.createDataFrame([(i, float(i) * 1e9) for i in range(40)], "k long, v double")
+    s = segments.encode(df, "v", ColumnSpec(2), "k", 10)
+    for op, c, left, hits in ((">", 2.5e10, 2, 14), ("<", 5e9, 1, 5), ("=", 2.5e10, 1, 1), (">=", 5e10, 0, 0), ("=", 1.001, 0, 0), ("<=", math.inf, 4, 40)):
+        near = segments.prune(s, Pred(op, c), ColumnSpec(2))
+        assert near.count() == left
+        assert sum(r.matched for r in segments.where(near, Pred(op, c)).collect()) == hits
