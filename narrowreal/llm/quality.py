@@ -127,10 +127,12 @@ def fit(rows: list[tuple[str, int]], buckets: int = 1 << 15, rank: int = 4, epoc
     return m
 
 
-def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (2000, 2000), **options) -> Machine:
+def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (1000, 1000), **options) -> Machine:
     """Fit on at most ``per_class`` labelled rows (label 0, label 1), none from the held-out fold."""
-    rows = training_rows(docs, labels, "quality", per_class).toArrow().sort_by("doc_id").to_pylist()
-    return fit([(r["text"], r["y"]) for r in rows], **options)
+    rows = training_rows(docs, labels, "quality", per_class).toArrow().sort_by("doc_id").select(["text", "y"])
+    rows = list(zip(*(c.to_pylist() for c in rows.columns)))
+    pa.default_memory_pool().release_unused()
+    return fit(rows, **options)
 
 
 def score(docs: DataFrame, machine: Machine) -> DataFrame:
