@@ -30,8 +30,12 @@ def scratch(spark: SparkSession, name: str) -> str:
 
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events table as a stream, whether it is one file or a folder of part files."""
     path = f"{sf_dir}/events.parquet"
-    found = spark.readStream.schema(spark.read.parquet(path).schema).option("pathGlobFilter", "events*.parquet").parquet(sf_dir)
+    reader = spark.readStream.schema(spark.read.parquet(path).schema)
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    folder = at.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(at).isDirectory()
+    found = reader.parquet(path) if folder else reader.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
     return found.withColumn("ts", instant(F.col("ts"))) if isinstance(found.schema["ts"].dataType, TimestampNTZType) else found
 
 
