@@ -84,11 +84,14 @@ def timed(work: Callable, least: float = 0.02) -> tuple[float, object]:
             return took / runs, out
 
 
-def measure(v: np.ndarray, p: int, codecs: list[str] | None = None, least: float = 0.02) -> list[dict]:
-    """Ratio and throughputs (MB of raw doubles a second) of each codec on one run of values, checked against the plain answers."""
+def measure(v: np.ndarray, p: int, codecs: list[str] | None = None, least: float = 0.02, asked: tuple[str, ...] | None = None, common: float | None = None, top: float | None = None) -> list[dict]:
+    """Ratio, seconds and throughputs (MB of raw doubles a second) of each codec on one run of values, checked against the plain answers.
+
+    ``asked`` names the operations, all if None; ``common`` and ``top`` are the constants of the filters, by default the run's own.
+    """
     out = []
-    common = float(_mode(v))
-    top = float(v.max())
+    common = float(_mode(v)) if common is None else common
+    top = float(v.max()) if top is None else top
     for name in codecs or list(CODECS):
         codec = CODECS[name]
         row = {"codec": name, "n": len(v), "raw_bytes": 8 * len(v), "workable": True}
@@ -98,8 +101,8 @@ def measure(v: np.ndarray, p: int, codecs: list[str] | None = None, least: float
             out.append(row | {"workable": False})
             continue
         mb = 8 * len(v) / 1e6
-        row |= {"encoded_bytes": len(data), "ratio": ratio(len(data), len(v)), "bits_per_value": bits_per_value(len(data), len(v)), "encode_mbs": mb / encode_s}
-        for key, work in {
+        row |= {"encoded_bytes": len(data), "ratio": ratio(len(data), len(v)), "bits_per_value": bits_per_value(len(data), len(v)), "encode_s": encode_s, "encode_mbs": mb / encode_s}
+        works = {
             "decode": lambda: codec.decode(data, meta),
             "eq_low": lambda: codec.where(data, meta, "=", common),
             "gt_low": lambda: codec.where(data, meta, ">", common),
@@ -107,9 +110,16 @@ def measure(v: np.ndarray, p: int, codecs: list[str] | None = None, least: float
             "gt_high": lambda: codec.where(data, meta, ">", top),
             "max": lambda: codec.extreme(data, meta),
             "sum": lambda: codec.total(data, meta),
-        }.items():
-            s, got = timed(work, least)
-            row[f"{key}_mbs"] = mb / s
+        }
+        for key, work in works.items():
+            if asked is not None and key not in asked:
+                continue
+            try:
+                s, got = timed(work, least)
+            except ScaleOverflow:  # a constant from outside this run
+                row = {"codec": name, "n": len(v), "raw_bytes": 8 * len(v), "workable": False}
+                break
+            row |= {f"{key}_s": s, f"{key}_mbs": mb / s}
             if key in ("eq_low", "gt_low", "eq_high"):
                 assert (got == compare(v, ">" if key == "gt_low" else "=", top if key == "eq_high" else common)).all(), (name, key)
         out.append(row)

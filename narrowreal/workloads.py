@@ -218,9 +218,16 @@ def w_majority_vote(spark, sf):
 
 
 # -- sizes and speeds ----------------------------------------------------------------------------------------------------
-def _measure(spark, sf, names, codecs=None, rows: int = 20_000, least: float = 0.002) -> DataFrame:
-    """One run a data set goes through the codecs in a task of its own; the run is a bounded benchmark sample in key order."""
-    schema = "dataset string, codec string, n long, workable boolean, raw_bytes long, encoded_bytes long, ratio double, bits_per_value double, encode_mbs double, decode_mbs double, eq_low_mbs double, gt_low_mbs double, eq_high_mbs double, gt_high_mbs double, max_mbs double, sum_mbs double"
+SPAN = 1 << 16
+_TIMED = ("encode", "decode", "eq_low", "gt_low", "eq_high", "gt_high", "max", "sum")
+
+
+def _measure(spark, sf, names, codecs=None, asked: tuple[str, ...] | None = None, least: float = 0.002) -> DataFrame:
+    """All rows of each view go through the codecs in segments of SPAN keys, a group each; bytes and seconds are added up.
+
+    The constants of the filters are the view's most frequent and largest value. A codec works where it holds every segment.
+    """
+    schema = "dataset string, codec string, n long, workable boolean, raw_bytes long, encoded_bytes long, " + ", ".join(f"{x}_s double" for x in _TIMED)
     cols = [c.split()[0] for c in schema.split(", ")]
 
     def work(t):
@@ -229,22 +236,62 @@ def _measure(spark, sf, names, codecs=None, rows: int = 20_000, least: float = 0
 
         name = t["dataset"][0].as_py()
         v = t.sort_by([("row_id", "ascending"), ("v", "ascending")])["v"].to_numpy()
-        got = pd.DataFrame([{"dataset": name} | r for r in metrics.measure(v, t["p"][0].as_py(), codecs, least)]).reindex(columns=cols)
+        got = metrics.measure(v, t["p"][0].as_py(), codecs, least, asked, t["common"][0].as_py(), t["top"][0].as_py())
+        got = pd.DataFrame([{"dataset": name} | r for r in got]).reindex(columns=cols)
         got["encoded_bytes"] = got["encoded_bytes"].astype("Int64")
-        return pa.Table.from_pandas(got, preserve_index=False).cast(pa.schema([(c, k) for c, k in zip(cols, [pa.string(), pa.string(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()] + [pa.float64()] * 10)]))
+        return pa.Table.from_pandas(got, preserve_index=False).cast(pa.schema([(c, k) for c, k in zip(cols, [pa.string(), pa.string(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()] + [pa.float64()] * len(_TIMED))]))
+
+    def rows(n):
+        df = view(spark, sf, n)
+        constants = df.groupBy("v").count().agg(F.max_by("v", F.struct("count", -F.col("v"))).alias("common"), F.max("v").alias("top"))
+        return df.select(F.lit(n).alias("dataset"), F.lit(digits(n)).alias("p"), F.expr(f"row_id div {SPAN}").alias("seg"), "row_id", "v").crossJoin(F.broadcast(constants))  # one row
 
-    runs = union([view(spark, sf, n).orderBy("row_id", "v").limit(rows).select(F.lit(n).alias("dataset"), F.lit(digits(n)).alias("p"), "row_id", "v") for n in names])
-    return runs.groupBy("dataset").applyInArrow(work, schema)
+    got = union([rows(n) for n in names]).groupBy("dataset", "seg").applyInArrow(work, schema)
+    whole = lambda c: F.when(F.bool_and("workable"), F.sum(c)).alias(c)
+    got = got.groupBy("dataset", "codec").agg(F.sum("n").alias("n"), F.bool_and("workable").alias("workable"), F.sum("raw_bytes").alias("raw_bytes"), whole("encoded_bytes"), *(whole(f"{x}_s") for x in _TIMED))
+    speeds = [(F.col("raw_bytes") / 1e6 / F.col(f"{x}_s")).alias(f"{x}_mbs") for x in _TIMED]
+    return got.select("dataset", "codec", "n", "workable", "raw_bytes", "encoded_bytes", (F.col("encoded_bytes") / F.col("raw_bytes")).alias("ratio"), (F.col("encoded_bytes") * 8 / F.col("n")).alias("bits_per_value"), *speeds)
 
 
 @query("w_ratio_all")
 def w_ratio_all(spark, sf):
-    return _measure(spark, sf, STAND_INS).select("dataset", "codec", "n", "workable", "raw_bytes", "encoded_bytes", "ratio", "bits_per_value")
+    return _measure(spark, sf, STAND_INS, asked=(), least=0.0).select("dataset", "codec", "n", "workable", "raw_bytes", "encoded_bytes", "ratio", "bits_per_value")
+
+
+def _segment_codes(name: str, code: str) -> str:
+    """DuckDB: (seg, code, w) of a view, each segment with its own range."""
+    return (
+        "SELECT seg, code, CASE WHEN top = 0 THEN 0 ELSE length(bin(top)) END AS w FROM (SELECT seg, c - min(c) OVER k AS code, max(c) OVER k - min(c) OVER k AS top "
+        f"FROM (SELECT row_id // {SPAN} AS seg, CAST({code} AS BIGINT) AS c FROM ({VIEWS[name][0]})) WINDOW k AS (PARTITION BY seg))"
+    )
+
+
+def _ratio_sql(n: str) -> str:
+    ten = D(10.0 ** digits(n))
+    codes, scaled = _segment_codes(n, f"floor(v * {scale(digits(n))})"), _segment_codes(n, f"round(v * {ten})")
+    packed = lambda inner: f"SELECT count(*) AS n, (count(*) * max(w) + 7) // 8 AS b FROM ({inner}) GROUP BY seg"
+    planes = f"SELECT seg, w, i, (code >> greatest(w - 8 * i, 0)) & 255 AS byte FROM (SELECT *, unnest(range(1, CAST(ceil(w / 8.0) AS BIGINT) + 1)) AS i FROM ({codes}))"
+    plane = (
+        "SELECT CASE WHEN 8 * i > w THEN (n * (w % 8) + 7) // 8 WHEN most * 10 > 9 * n THEN 1 + (n + 7) // 8 + n - most ELSE n END AS b "
+        f"FROM (SELECT seg, i, any_value(w) AS w, sum(c) AS n, max(c) AS most FROM (SELECT seg, i, byte, any_value(w) AS w, count(*) AS c FROM ({planes}) GROUP BY ALL) GROUP BY seg, i)"
+    )
+    holds = f"(SELECT max(abs(round(v * {ten}))) < {D(2**31)} FROM ({VIEWS[n][0]}))"
+    return (
+        f"SELECT '{n}' AS dataset, 'plane' AS codec, (SELECT count(*) FROM ({VIEWS[n][0]})) AS n, CAST(coalesce(sum(b), 0) AS BIGINT) AS encoded_bytes FROM ({plane}) "
+        f"UNION ALL SELECT '{n}', 'fixed', CAST(sum(n) AS BIGINT), CAST(sum(b) AS BIGINT) FROM ({packed(codes)}) "
+        f"UNION ALL SELECT '{n}', 'scaled', CAST(sum(n) AS BIGINT), CASE WHEN {holds} THEN CAST(sum(b) AS BIGINT) END FROM ({packed(scaled)})"
+    )
+
+
+@query("w_ratio_codes", each(_ratio_sql))
+def w_ratio_codes(spark, sf):
+    """The sizes of w_ratio_all that formulas give."""
+    return _measure(spark, sf, STAND_INS, ["plane", "fixed", "scaled"], (), 0.0).select("dataset", "codec", "n", "encoded_bytes")
 
 
 @query("w_encode_speed")
 def w_encode_speed(spark, sf):
-    return _measure(spark, sf, STAND_INS, ["plane", "fixed", "scaled", "padslice_bits", "gzip9", "snappy"]).select("dataset", "codec", "workable", "encode_mbs", "decode_mbs")
+    return _measure(spark, sf, STAND_INS, ["plane", "fixed", "scaled", "padslice_bits", "gzip9", "snappy"], ("decode",)).select("dataset", "codec", "workable", "encode_mbs", "decode_mbs")
 
 
 @query("w_query_speed")
@@ -254,7 +301,7 @@ def w_query_speed(spark, sf):
 
 @query("w_radar")
 def w_radar(spark, sf):
-    rows = [r for r in _measure(spark, sf, STAND_INS, rows=8000).collect() if r.workable]  # a row a codec and data set
+    rows = [r for r in _measure(spark, sf, STAND_INS).collect() if r.workable]  # a row a codec and data set
     results: dict = {}
     for r in rows:
         for dim, x in {"ratio": 1 / r.ratio if r.ratio else 8.0 * r.n, "encode": r.encode_mbs, "filter": r.eq_low_mbs, "high_filter": r.eq_high_mbs, "max": r.max_mbs, "sum": r.sum_mbs, "decode": r.decode_mbs}.items():
