@@ -650,20 +650,15 @@ def w_high_load(spark, sf):
 
 @query("w_float_share")
 def w_float_share(spark, sf):
-    """Seconds of the three queries and of their float filter alone."""
+    """Wall-clock seconds of the three queries, and one core's seconds of a float filter on all rows of their column."""
     import time
 
     rows = []
-    for key in ("w_last_loc", "w_low_fuel", "w_high_load"):
+    for key, n in (("w_last_loc", "value"), ("w_low_fuel", "discount"), ("w_high_load", "totalprice")):
         start = time.perf_counter()
         QUERIES[key](spark, sf).count()
         total = time.perf_counter() - start
-        n = {"w_last_loc": "value", "w_low_fuel": "discount", "w_high_load": "totalprice"}[key]
-        v = [r.v for r in view(spark, sf, n).limit(20_000).collect()]
-        import numpy as np
-
-        for c in ("plane", "xor", "plain"):
-            m = metrics.measure(np.array(v), digits(n), [c], 0.002)[0]
-            part = 8 * len(v) / 1e6 / m["gt_low_mbs"]
-            rows.append((key, c, total, part, metrics.float_share(part, total)))
+        for m in _measure(spark, sf, (n,), ["plane", "xor", "plain"], ("gt_low",)).collect():  # a row a codec
+            part = m.raw_bytes / 1e6 / m.gt_low_mbs
+            rows.append((key, m.codec, total, part, metrics.float_share(part, total)))
     return spark.createDataFrame(rows, "query string, codec string, total_s double, float_s double, share double")

@@ -1,6 +1,7 @@
 """Measuring queries cover every row of their views."""
 
 import duckdb
+import pytest
 
 from narrowreal import workloads
 from narrowreal.operators.codecs import CODECS
@@ -37,3 +38,18 @@ def test_late_overflow_counts(spark, monkeypatch):
     assert {r.n for r in got.values()} == {n}
     assert {c for c, r in got.items() if not r.workable} == {"scaled", "padslice_scaled"}
     assert got["plane"].max_mbs > 0 and got["scaled"].eq_low_mbs is None
+
+
+def test_float_share_times_all_rows(spark, monkeypatch):
+    seen = []
+    measure = workloads._measure
+
+    def spy(*args, **more):
+        out = measure(*args, **more)
+        seen.append((args[2], {r.n for r in out.collect()}))
+        return out
+
+    monkeypatch.setattr(workloads, "_measure", spy)
+    got = workloads.w_float_share(spark, WIDE).collect()
+    assert seen == [((n,), {view(spark, WIDE, n).count()}) for n in ("value", "discount", "totalprice")]
+    assert len(got) == 9 and all(r.share == pytest.approx(r.float_s / r.total_s) and r.float_s > 0 for r in got)
