@@ -98,13 +98,11 @@ class Features:
         return np.array(structure(text, words), np.float64), np.fromiter(ids, np.int64, len(ids))
 
 
-def fit(rows: list[tuple[str, int]], buckets: int = 1 << 15, rank: int = 4, epochs: int = 8, rate: float = 0.15, l2: float = 1e-5, seed: int = 11) -> Machine:
-    """Train on (text, label) rows."""
+def fit(data: list[tuple[np.ndarray, np.ndarray, int]], buckets: int = 1 << 15, rank: int = 4, epochs: int = 8, rate: float = 0.15, l2: float = 1e-5, seed: int = 11) -> Machine:
+    """Train on (statistics, word buckets, label) rows."""
     rng = np.random.default_rng(seed)
     size = N_STATS + buckets
     m = Machine(0.0, np.zeros(size), rng.normal(0, 0.02, (size, rank)))
-    make = Features(buckets)
-    data = [(*make(t), y) for t, y in rows]
     gb, gl, gv = 1e-3, np.full(size, 1e-3), np.full((size, rank), 1e-3)
     base = np.arange(N_STATS)
     for _ in range(epochs):
@@ -127,12 +125,25 @@ def fit(rows: list[tuple[str, int]], buckets: int = 1 << 15, rank: int = 4, epoc
     return m
 
 
-def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (1000, 1000), **options) -> Machine:
-    """Fit on at most ``per_class`` labelled rows (label 0, label 1), none from the held-out fold."""
-    rows = training_rows(docs, labels, "quality", per_class).toArrow().sort_by("doc_id").select(["text", "y"])
-    rows = list(zip(*(c.to_pylist() for c in rows.columns)))
+def train(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = (2000, 2000), buckets: int = 1 << 15, **options) -> Machine:
+    """Fit on at most ``per_class`` labelled rows (label 0, label 1), none from the held-out fold.
+
+    Texts become features where they lie; the driver holds statistics and bucket numbers alone.
+    """
+
+    def run(batches):
+        make = Features(buckets)
+        for b in batches:
+            made = [make(t.as_py()) for t in b.column("text")]
+            stats, ids = pa.array([s for s, _ in made], pa.list_(pa.float64())), pa.array([i for _, i in made], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("y"), stats, ids], ["doc_id", "y", "stats", "ids"])
+
+    key = docs.schema["doc_id"].dataType.simpleString()
+    rows = training_rows(docs, labels, "quality", per_class).mapInArrow(run, f"doc_id {key}, y int, stats array<double>, ids array<int>").toArrow().sort_by("doc_id")
+    data = [(s.values.to_numpy(), i.values.to_numpy().astype(np.int64), y) for s, i, y in zip(rows["stats"], rows["ids"], rows["y"].to_pylist())]
+    del rows
     pa.default_memory_pool().release_unused()
-    return fit(rows, **options)
+    return fit(data, buckets, **options)
 
 
 def score(docs: DataFrame, machine: Machine) -> DataFrame:
