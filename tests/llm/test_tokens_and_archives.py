@@ -96,12 +96,12 @@ def test_token_store_round_trip(spark, library):
 def test_warc_round_trip(spark, sf):
     rows = [(r.page_id, r.url, r.html) for r in spark.read.parquet(f"{sf}/pages.parquet").collect()]
     big = "<p>" + "é" * 60 + "</p>"
-    rows += [(9001, None, None), (9002, "http://x.org/", ""), (9005, "http://x.org/b", big), (9003, "http://x.org/a#f", big), (9004, "https://www.x.org/a", "short"), (9006, "http://x.org/a", "short")]
+    rows += [(9001, None, None), (9002, "http://x.org/", ""), (9005, "http://x.org/b", big), (9003, "http://x.org/a#f", big), (9004, "https://www.x.org/a", "short"), (9006, "http://x.org/a", "short"), *((9100 + i, u, big) for i, u in enumerate(["http://x:abc/", "http://[bad/", "http://x:99999/a"]))]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5)
     folder = scratch_path(spark, "warc-test")
     files = warc.write(pages, folder).collect()
     assert sum(f.records for f in files) == len(rows)
-    index = warc.capture_index(spark, folder, ranges=4)
+    index = warc.capture_index(spark, folder, rows_a_range=3, fan=2)
     got = {r.page_id: r for r in warc.read_indexed(folder, index).collect()}
     again = {r.page_id: r for r in warc.read(spark, folder, spark.createDataFrame(files)).collect()}
     first = {}
