@@ -2,7 +2,8 @@
 
 Layout under one folder: ``staged/kind=1`` (Parquet: digest, number of ids, body), each distinct chunk once; ``recipes/``
 (Parquet, ascending doc_id: doc_id, shard, position, n_tokens, start, root, digests, sizes); ``manifest/`` (Parquet: one row
-per shard of recipes with its Merkle root, number of documents and of ids, and first id position).
+per shard of recipes with the Merkle root of its documents' roots, number of documents and of ids, and first id position);
+``store/`` (Parquet, one row: the Merkle root of the shards' roots and their number).
 
 Encoding: a document's ids, with the end id after them, are cut where a rolling hash over the last ``WINDOW``
 ids has its low bits at zero, so equal passages give equal chunks wherever they stand. A chunk is named by
@@ -13,7 +14,10 @@ Starts come from sums per shard, of which there are as many as partitions.
 
 Reading: every chunk is read from the files, its digest is checked against its body, and its length and crc32 are
 taken; recipes look these up by digest, and a document's crc32 is combined from its chunks' by the linearity of
-the code. The Merkle root over the recipe's digests is checked as well. ``restore`` gives the ids themselves.
+the code. The Merkle root over the recipe's digests is checked as well, and before anything is read ``verify`` builds the tree of
+each shard of recipes again and holds it against the manifest and the store's root, so lost, doubled or changed
+recipes are found. ``restore`` gives the ids themselves. Joins by digest have plain shuffles on both sides, so that Spark may
+split a chunk that a large part of the documents share.
 
 The tokenizers library encodes: its pre-tokenisation is reproduced and tested for every code point, its model
 encodes each distinct word, and a bounded memory keeps words met before.
@@ -39,6 +43,7 @@ from narrowreal.llm import bpe
 #: Fixed values of the file format.
 WINDOW, MEAN, LEAST, MOST = 16, 256, 64, 2048
 RECIPE, CHUNK = 0, 1
+MANIFEST, STORE = "shard int, documents long, ids long, first long, root binary", "root binary, shards long"
 
 
 def _gears(size: int) -> np.ndarray:
@@ -187,13 +192,76 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
         .sortWithinPartitions("shard", "position")
     )
     placed.write.parquet(f"{folder}/recipes")
-    # a shard's root: the digest of its documents' roots in order, folded without gathering them
-    written = spark.read.schema(placed.schema).parquet(f"{folder}/recipes")
-    mixed = F.sha2(F.concat(F.col("position").cast("string").cast("binary"), F.col("root")), 256)
-    halves = [F.expr(f"bit_xor(cast(conv(substr(leaf, {1 + 15 * k}, 15), 16, 10) as bigint))").alias(f"x{k}") for k in range(4)]
-    written.withColumn("leaf", mixed).groupBy("shard").agg(F.count("*").alias("documents"), F.sum("n_tokens").alias("ids"), F.min("start").alias("first"), *halves).write.parquet(
-        f"{folder}/manifest"
-    )
+    trees(spark, folder, key).write.parquet(f"{folder}/manifest")
+    rows = _manifest(spark, folder)
+    spark.createDataFrame([(store_root(rows), len(rows))], STORE).coalesce(1).write.parquet(f"{folder}/store")
+
+
+class Tree:
+    """Merkle root of leaves that come one by one; holds one node a level."""
+
+    def __init__(self):
+        self.levels: list[bytes | None] = []
+
+    def add(self, leaf: bytes) -> None:
+        node = hashlib.sha256(b"\0" + leaf).digest()
+        for k, left in enumerate(self.levels):
+            if left is None:
+                self.levels[k] = node
+                return
+            self.levels[k], node = None, hashlib.sha256(b"\1" + left + node).digest()
+        self.levels.append(node)
+
+    def root(self) -> bytes:
+        node = b""
+        for left in self.levels:
+            if left is not None:
+                node = hashlib.sha256(b"\1" + left + node).digest() if node else left
+        return node or hashlib.sha256(b"").digest()
+
+
+def trees(spark: SparkSession, folder: str, key: str = "bigint") -> DataFrame:
+    """(shard, documents, ids, first, root) of every shard, made from the recipes; a shard's roots stream through one task in their order."""
+
+    def run(batches):
+        shard, tree, documents, ids, first = None, Tree(), 0, 0, 0
+        row = lambda: pa.RecordBatch.from_pylist([{"shard": shard, "documents": documents, "ids": ids, "first": first, "root": tree.root()}], schema=kind)
+        kind = pa.schema([("shard", pa.int32()), ("documents", pa.int64()), ("ids", pa.int64()), ("first", pa.int64()), ("root", pa.binary())])
+        for b in batches:
+            for s, position, n, start, root in zip(*(b.column(c).to_pylist() for c in ("shard", "position", "n_tokens", "start", "root"))):
+                if s != shard:
+                    if documents:
+                        yield row()
+                    shard, tree, documents, ids, first = s, Tree(), 0, 0, start
+                if start != first + ids:
+                    raise ValueError("recipes are out of order")
+                documents += 1
+                ids += n
+                tree.add(b"%d %d " % (position, n) + root)
+        if documents:
+            yield row()
+
+    found = recipes(spark, folder, key).select("shard", "position", "n_tokens", "start", "root").repartition("shard").sortWithinPartitions("shard", "position")
+    return found.mapInArrow(run, MANIFEST)
+
+
+def _manifest(spark: SparkSession, folder: str) -> list:
+    return spark.read.schema(MANIFEST).parquet(f"{folder}/manifest").orderBy("shard", "root").collect()  # a row a partition
+
+
+def store_root(rows: list) -> bytes:
+    return merkle([b"%d %d %d %d " % (r.shard, r.documents, r.ids, r.first) + bytes(r.root) for r in rows])
+
+
+def verify(spark: SparkSession, folder: str, key: str = "bigint") -> None:
+    """Raise ValueError unless recipes, manifest and the store's root belong together."""
+    rows = _manifest(spark, folder)
+    kept = spark.read.schema(STORE).parquet(f"{folder}/store").collect()
+    if [(bytes(r.root), r.shards) for r in kept] != [(store_root(rows), len(rows))]:
+        raise ValueError("the manifest is damaged")
+    made = trees(spark, folder, key).orderBy("shard", "root").collect()  # a row a partition
+    if made != rows:
+        raise ValueError("recipes are damaged or missing")
 
 
 def chunks(spark: SparkSession, folder: str) -> DataFrame:
@@ -258,6 +326,7 @@ def combined_crc(crcs: np.ndarray, after: np.ndarray, starts: np.ndarray, tables
 
 def read_digests(spark: SparkSession, folder: str, key: str = "bigint") -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32), verified, from the files."""
+    verify(spark, folder, key)
     found = recipes(spark, folder, key)
 
     def spread(batches):
@@ -309,10 +378,26 @@ def read_digests(spark: SparkSession, folder: str, key: str = "bigint") -> DataF
 
 
 def restore(spark: SparkSession, folder: str, key: str = "bigint") -> DataFrame:
-    """(doc_id, start, ids): every document's ids from the store."""
-    uses = recipes(spark, folder, key).select(
-        "doc_id", "start", F.posexplode(F.expr("transform(sequence(0, length(digests) div 32 - 1), i -> substring(digests, cast(i * 32 + 1 as int), 32))")).alias("seq", "digest")
-    )
-    met = uses.join(chunks(spark, folder), "digest")
-    unpack = F.udf(lambda parts: np.concatenate([_ids_of(p.body, p.n) for p in sorted(parts, key=lambda p: p.seq)]).tolist(), "array<long>")
-    return met.groupBy("doc_id", "start").agg(unpack(F.collect_list(F.struct("seq", "n", "body"))).alias("ids"))
+    """(doc_id, start, ids): every document's ids from the store, verified."""
+    verify(spark, folder, key)
+    each = F.expr("transform(sequence(0, length(digests) div 32 - 1), i -> substring(digests, cast(i * 32 + 1 as int), 32))")
+    uses = recipes(spark, folder, key).select("doc_id", "start", "n_tokens", F.posexplode_outer(each).alias("seq", "digest"))
+    met = uses.join(chunks(spark, folder), "digest", "left")
+    per = met.groupBy("doc_id", "start", "n_tokens").agg(F.sort_array(F.collect_list(F.struct("seq", "digest", "n", "body"))).alias("parts"))
+
+    def join(batches):
+        for b in batches:
+            out = []
+            for parts, n in zip(b.column("parts"), b.column("n_tokens").to_pylist()):
+                pieces = []
+                for x in parts.as_py():
+                    piece = _ids_of(x["body"] or b"", x["n"] or 0)
+                    if hashlib.sha256(piece.tobytes()).digest() != x["digest"]:
+                        raise ValueError("a chunk is damaged or missing")
+                    pieces.append(piece)
+                out.append(np.concatenate(pieces).astype(np.int64))
+                if len(out[-1]) != n:
+                    raise ValueError("a document lacks ids")
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("start"), pa.array(out, pa.list_(pa.int64()))], ["doc_id", "start", "ids"])
+
+    return per.mapInArrow(join, f"doc_id {key}, start long, ids array<long>")
