@@ -13,15 +13,18 @@ the last, so one window a range sees every successor.
 
 Defined cases: null text is empty; an empty text has an empty fingerprint, of likeness 1 to an empty one and 0 to others;
 fewer than five words are one shingle; a null doc_id comes first; rows of equal doc_id follow by the hash of their
-texts; a lone document is its own next; extra columns are ignored; an empty table gives no rows.
+texts; a lone document is its own next; extra columns are ignored; an empty table gives no rows; a doc_id
+that is not an integer raises TypeError.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import ByteType, IntegerType, LongType, ShortType
 
 BINS, BITS, WORDS = 128, 8, 5
+RANGE_BYTES = 64_000_000
 _BIN_SHIFT = 63 - (BINS.bit_length() - 1)
 _LOW = (1 << _BIN_SHIFT) - 1
 
@@ -104,7 +107,11 @@ def with_next(df: DataFrame, columns: list[str], ranges: int) -> DataFrame:
 def fingerprint_pairs(docs: DataFrame, ranges: int | None = None) -> DataFrame:
     """Fingerprint of every text, of its edited text, and the likeness to the edited and to the next one."""
     spark = docs.sparkSession
-    ranges = ranges or max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    if not isinstance(docs.schema["doc_id"].dataType, (ByteType, ShortType, IntegerType, LongType)):
+        raise TypeError("doc_id must be an integer")
+    if ranges is None:  # of about RANGE_BYTES of text
+        size = docs.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
+        ranges = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")), size // RANGE_BYTES)
     base = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     base = with_next(with_fingerprint(base, "text", "own"), ["text", "own"], ranges)
     base = base.withColumn("n_chars", F.char_length("text").cast("long"))
