@@ -163,22 +163,29 @@ class Encoded:
         return best.select(code.alias("low"), (code + (1 << self.lay.shifts[planes - 1])).alias("high"))
 
     def having_avg_above(self, keys: list[str], c: float) -> DataFrame:
-        """Keys whose average of p-digit values is over c. Brackets decide plane by plane; only undecided keys read more.
+        """Keys whose average of p-digit values is over c.
 
-        At most k rounds; a round aggregates the rows of undecided keys alone. Keys still open after the last plane are
-        settled on exact decoded digits.
+        One aggregate gives the bracket of every key, which decides all but the keys whose average is within a truncation of c;
+        rows are read again for those alone, and settled on exact decoded digits.
         """
         from decimal import Decimal
 
-        unit = 2.0**-self.lay.f
-        rest, accepted = self.df.where(self.valid), []
-        for j in range(1, self.lay.k + 1):
-            s = self.on(rest).sums(keys, j)
-            margin = abs(c) * 1e-12 + 1e-12
-            s = s.withColumn("lo", F.col("low").cast("double") * unit / F.col("n")).withColumn("hi", F.col("high").cast("double") * unit / F.col("n"))
-            accepted.append(s.where(F.col("lo") > c + margin).select(*keys))
-            rest = rest.join(s.where((F.col("lo") <= c + margin) & (F.col("hi") >= c - margin)).select(*keys), keys, "left_semi")
+        unit, margin = 2.0**-self.lay.f, abs(c) * 1e-12 + 1e-12
+        s = self.on(self.df.where(self.valid)).sums(keys)
+        s = s.select(*keys, (F.col("low").cast("double") * unit / F.col("n")).alias("lo"), (F.col("high").cast("double") * unit / F.col("n")).alias("hi"))
+        unsettled = s.where((F.col("lo") <= c + margin) & (F.col("hi") >= c - margin)).select(*keys)
+        rest = self.df.where(self.valid).join(unsettled, keys, "left_semi")
         exact = rest.withColumn("__v", F.round(self.value() * 10.0**self.lay.p).cast("long")).groupBy(*keys).agg(F.sum("__v").cast("decimal(38,0)").alias("s"), F.count("*").alias("n"))
         bound = F.lit(Decimal(repr(c)).scaleb(self.lay.p)).cast("decimal(30,8)")
-        accepted.append(exact.where(F.col("s") > bound * F.col("n")).select(*keys))
-        return reduce(DataFrame.unionAll, accepted)
+        return s.where(F.col("lo") > c + margin).select(*keys).unionAll(exact.where(F.col("s") > bound * F.col("n")).select(*keys))
+
+    def having_avg_brackets(self, keys: list[str], c: float) -> DataFrame:
+        """keys, planes, verdict: for each number of planes whether the bracket of the average decides the key, all from one pass."""
+        unit = 2.0**-self.lay.f
+        got = self.df.where(self.valid).groupBy(*keys).agg(*self._sums())
+        steps = []
+        for j in range(1, self.lay.k + 1):
+            lo = self._total(j).cast("double") * unit / F.col("n")
+            hi = lo + float(1 << self.lay.shifts[j - 1]) * unit
+            steps.append(F.struct(F.lit(j).alias("planes"), F.when(lo > c, "above").when(hi <= c, "below").otherwise("open").alias("verdict")))
+        return got.select(*keys, F.inline(F.array(*steps)))

@@ -17,6 +17,9 @@ from narrowreal.plans import segment as seg
 from narrowreal.plans.predicate import Pred
 from narrowreal.plans.spec import ColumnSpec, ceil_digits, floor_digits
 
+META = [c.split()[0] for c in seg.SCHEMA.split(", ") if ":" not in c and not c.startswith("plane_")]
+
+
 def fields() -> StructType:
     return StructType.fromDDL(seg.SCHEMA)
 
@@ -25,24 +28,47 @@ def _arrow(rows: list[dict], schema: StructType) -> pa.RecordBatch:
     return pa.RecordBatch.from_pylist(rows, to_arrow_schema(schema))
 
 
+def reading(segments: DataFrame, planes: int | None = None, keys: bool = False) -> DataFrame:
+    """Metadata, the first ``planes`` planes and, if asked for, row keys: files give no more columns than these."""
+    n = seg.PLANES if planes is None else min(planes, seg.PLANES)
+    more = [c for c in segments.columns if c not in META and not c.startswith("plane_")]
+    return segments.select(*[c for c in META if keys or c != "keys"], *[f"plane_{i + 1}" for i in range(n)], *more)
+
+
 def encode(df: DataFrame, col: str, spec: ColumnSpec, order_by: str, seg_rows: int = 1 << 20, ts: str | None = None, threshold: float = 0.9) -> DataFrame:
-    """Segments of ``col``: seg_id = order key div seg_rows, rows in key order. A group has at most seg_rows keys.
+    """Segments of at most seg_rows rows of ``col`` in order of their keys (longs, which may have gaps and repeat).
 
-    With no range in the specification each segment takes its own, so no global scan comes first.
+    Rows go to ranges of (key, value) and stream through their task in order, so a key that many rows share is split too. seg_id
+    ascends with the keys. With no range in the specification each segment takes its own, so no scan for it comes first.
+    A null key raises an error.
     """
-    columns = [F.col(order_by).cast("long").alias("k"), F.col(col).cast("double").alias("v"), (F.col(ts).cast("timestamp") if ts else F.lit(None).cast("timestamp")).alias("ts")]
+    key = F.coalesce(F.col(order_by).cast("long"), F.raise_error(F.lit("a key is null")).cast("long"))
+    columns = [key.alias("k"), F.col(col).cast("double").alias("v"), (F.col(ts).cast("timestamp") if ts else F.lit(None).cast("timestamp")).alias("ts")]
     out = fields()
-    rows = df.select(*columns).withColumn("seg_id", F.expr(f"k div {seg_rows}"))
 
-    def make(table: pa.Table) -> pa.Table:
-        t = table.sort_by([("k", "ascending"), ("v", "ascending")])
-        v = t["v"].to_numpy()
-        valid = np.array(t["v"].is_valid())
-        stamps = [x for x in t["ts"].to_pylist() if x is not None] or None
-        row = seg.encode(np.where(valid, v, 0.0), spec, t["seg_id"][0].as_py(), t["k"][0].as_py(), valid, threshold, stamps)
-        return pa.Table.from_batches([_arrow([row], out)])
+    def make(t: pa.Table, number: int) -> dict:
+        v, k = t["v"], t["k"].to_numpy()
+        valid = None if not v.null_count else np.array(v.is_valid())
+        values = v.to_numpy() if valid is None else np.where(valid, v.to_numpy(), 0.0)
+        stamps = [x for x in t["ts"].to_pylist() if x is not None] if ts else None
+        return seg.flat(seg.encode(values, spec, number, int(k[0]), valid, threshold, stamps or None, k))
+
+    def run(batches):
+        from pyspark import TaskContext
+
+        part, number, held, size = TaskContext.get().partitionId(), 0, [], 0
+        for b in batches:
+            held.append(b)
+            size += b.num_rows
+            while size >= seg_rows:
+                t = pa.Table.from_batches(held)
+                yield _arrow([make(t.slice(0, seg_rows), (part << 32) + number)], out)
+                number, size = number + 1, size - seg_rows
+                held = t.slice(seg_rows).to_batches()
+        if size:
+            yield _arrow([make(pa.Table.from_batches(held), (part << 32) + number)], out)
 
-    return rows.groupBy("seg_id").applyInArrow(make, out)
+    return df.select(*columns).repartitionByRange("k", "v").sortWithinPartitions("k", "v").mapInArrow(run, out)
 
 
 def each(segments: DataFrame, work: Callable[[seg.Segment], Iterator[dict] | list[dict]], schema: str) -> DataFrame:
@@ -59,6 +85,21 @@ def each(segments: DataFrame, work: Callable[[seg.Segment], Iterator[dict] | lis
     return segments.mapInArrow(run, out)
 
 
+def cells(segments: DataFrame, work: Callable[[seg.Segment], tuple[np.ndarray, np.ndarray]]) -> DataFrame:
+    """(seg_id, position, key, value) of the rows that ``work`` names, a batch of arrays a segment."""
+
+    def run(batches):
+        for b in batches:
+            for row in b.to_pylist():
+                s = seg.Segment(row)
+                at, v = work(s)
+                if len(at):
+                    ids = np.full(len(at), s.row["seg_id"], np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(at.astype(np.int32)), pa.array(s.keys()[at]), pa.array(v, from_pandas=True)], ["seg_id", "position", "key", "value"])
+
+    return segments.mapInArrow(run, "seg_id long, position int, key long, value double")
+
+
 def prune(segments: DataFrame, pred: Pred, spec: ColumnSpec) -> DataFrame:
     """Segments that can hold a match, by their extremes: plain comparisons that Spark pushes to the files."""
     if pred.op == "and":
@@ -82,6 +123,7 @@ def prune(segments: DataFrame, pred: Pred, spec: ColumnSpec) -> DataFrame:
 
 def where(segments: DataFrame, pred: Pred, strategy: str = "adaptive", threshold: float = seg.DENSITY, bitmaps: DataFrame | None = None) -> DataFrame:
     """(seg_id, rows): bitmap of the matching rows of each segment; ``bitmaps`` (seg_id, rows) is a warm start."""
+    segments = reading(segments)
     if bitmaps is not None:
         segments = segments.join(bitmaps.select("seg_id", F.col("rows").alias("warm")), "seg_id")
 
@@ -99,14 +141,37 @@ def where(segments: DataFrame, pred: Pred, strategy: str = "adaptive", threshold
     return segments.mapInArrow(run, out)
 
 
-def values_where(segments: DataFrame, pred: Pred, strategy: str = "adaptive") -> DataFrame:
-    """(row_id, value) of matching rows only: position in the segment gives the row, and only matches are decoded."""
+def bitmaps_of(segments: DataFrame, keys: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """(seg_id, rows): bitmap of the rows whose key is among ``keys`` (one column), for a warm start.
+
+    A key finds its segments by their first and last keys, which are broadcast while they are no more than ``most``.
+    """
+    span = segments.select("seg_id", "first_row", "last_row")
+    span = F.broadcast(span) if span.count() <= most else span
+    named = keys.select(F.col(keys.columns[0]).cast("long").alias("k")).where("k is not null").distinct()
+    at = named.join(span, F.col("k").between(F.col("first_row"), F.col("last_row"))).groupBy("seg_id").agg(F.collect_list("k").alias("ks"))  # no more than the segment has
+
+    def run(batches):
+        for b in batches:
+            rows = []
+            for row, ks in zip(b.drop_columns(["ks"]).to_pylist(), b.column("ks")):
+                rows.append(seg.bits(np.isin(seg.Segment(row).keys(), ks.values.to_numpy())))
+            yield pa.RecordBatch.from_arrays([b.column("seg_id"), pa.array(rows, pa.binary())], ["seg_id", "rows"])
+
+    return reading(segments, 0, keys=True).join(at, "seg_id").mapInArrow(run, "seg_id long, rows binary")
+
+
+def values_where(segments: DataFrame, pred: Pred, strategy: str = "adaptive", bitmaps: DataFrame | None = None) -> DataFrame:
+    """(seg_id, position, key, value) of matching rows only: only matches are decoded. ``bitmaps``: a warm start."""
+    segments = reading(segments, keys=True)
+    if bitmaps is not None:
+        segments = segments.join(bitmaps.select("seg_id", F.col("rows").alias("warm")), "seg_id")
 
     def work(s: seg.Segment):
-        at = np.flatnonzero(s.where(pred, strategy=strategy))
-        return [{"seg_id": s.row["seg_id"], "position": int(i), "value": float(v)} for i, v in zip(at, s.values(rows=at))]
+        at = np.flatnonzero(s.where(pred, seg.mask(s.row["warm"], s.n) if "warm" in s.row else None, strategy))
+        return at, s.values(rows=at)
 
-    return each(segments, work, "seg_id long, position int, value double")
+    return cells(segments, work)
 
 
 def trace(segments: DataFrame, pred: Pred, strategy: str = "adaptive", threshold: float = seg.DENSITY) -> DataFrame:
@@ -117,7 +182,7 @@ def trace(segments: DataFrame, pred: Pred, strategy: str = "adaptive", threshold
         s.where(pred, strategy=strategy, threshold=threshold, stats=stats)
         return [{"seg_id": s.row["seg_id"]} | p for p in stats.planes]
 
-    return each(segments, work, "seg_id long, plane int, n int, pending_in long, examined long, density double, strategy string, matched_out long, pending_out long")
+    return each(reading(segments), work, "seg_id long, plane int, n int, pending_in long, examined long, density double, strategy string, matched_out long, pending_out long")
 
 
 def extreme(segments: DataFrame, kind: str = "max", use_metadata: bool = True) -> DataFrame:
@@ -126,39 +191,43 @@ def extreme(segments: DataFrame, kind: str = "max", use_metadata: bool = True) -
     if use_metadata:
         code = f"{kind}_code"
         return segments.where("n > n_null").agg(pick(F.expr(f"floor({code} * power(2D, -f) * power(10D, p) + 0.5D) / power(10D, p)")).alias("value"))
-    parts = each(segments, lambda s: [{"value": s.extreme(kind)[0]}], "value double")
+    parts = each(reading(segments), lambda s: [{"value": s.extreme(kind)[0]}], "value double")
     return parts.agg(pick("value").alias("value"))
 
 
 def sums(segments: DataFrame, planes: int | None = None, pred: Pred | None = None) -> DataFrame:
-    """(n, low, high) in units of 2^-f: each segment adds its own base."""
+    """(n, low, high) in units of 2^-f: each segment adds its own base. Without a filter only the first ``planes`` planes are read."""
 
     def work(s: seg.Segment):
         n, low, high = s.sums(planes if planes is None else min(planes, s.lay.k), s.where(pred) if pred else None)
         return [{"n": n, "low": low, "high": high}]
 
-    return each(segments, work, "n long, low long, high long").agg(F.sum("n").alias("n"), F.sum(F.col("low").cast("decimal(38,0)")).alias("low"), F.sum(F.col("high").cast("decimal(38,0)")).alias("high"))
+    return each(reading(segments, None if pred else planes), work, "n long, low long, high long").agg(F.sum("n").alias("n"), F.sum(F.col("low").cast("decimal(38,0)")).alias("low"), F.sum(F.col("high").cast("decimal(38,0)")).alias("high"))
 
 
 def decode(segments: DataFrame, digits: int | None = None) -> DataFrame:
-    """(seg_id, position, value)."""
-
-    def work(s: seg.Segment):
-        v = s.values(digits)
-        return [{"seg_id": s.row["seg_id"], "position": i, "value": None if np.isnan(x) else float(x)} for i, x in enumerate(v)]
-
-    return each(segments, work, "seg_id long, position int, value double")
+    """(seg_id, position, key, value). With fewer digits only the planes are read that the widest segment needs for them."""
+    planes = None
+    if digits is not None:
+        need = f"least(cast(ceil(width / 8) as int), cast(ceil((width - f + least(f, {fraction_bits(digits)})) / 8) as int))"
+        planes = segments.agg(F.max(F.when(F.col("p") > digits, F.expr(need)).otherwise(seg.PLANES))).first()[0]  # metadata only
+    return cells(reading(segments, planes, keys=True), lambda s: (np.arange(s.n), s.values(digits)))
 
 
 def slice_rows(segments: DataFrame, first: int, last: int) -> DataFrame:
-    """(row, value) of rows first..last when row keys are dense: other segments are pruned, other rows not decoded."""
-    near = segments.where((F.col("first_row") <= last) & (F.col("first_row") + F.col("n") > first))
+    """(row, value) of the rows with keys first..last, whether keys are dense, have gaps or repeat: other segments are pruned, other rows not decoded."""
+    near = reading(segments.where((F.col("first_row") <= last) & (F.col("last_row") >= first)), keys=True)
 
     def work(s: seg.Segment):
-        at = np.arange(max(first, s.row["first_row"]) - s.row["first_row"], min(last + 1, s.row["first_row"] + s.n) - s.row["first_row"])
-        return [{"row": int(i + s.row["first_row"]), "value": None if np.isnan(v) else float(v)} for i, v in zip(at, s.values(rows=at))]
+        at = s.rows_between(first, last)
+        return at, s.values(rows=at)
+
+    return cells(near, work).select(F.col("key").alias("row"), "value")
+
 
-    return each(near, work, "row long, value double")
+def value_at(segments: DataFrame, key: int) -> DataFrame:
+    """(row, value) of one key."""
+    return slice_rows(segments, key, key)
 
 
 def within(segments: DataFrame, lo, hi) -> DataFrame:
@@ -168,4 +237,4 @@ def within(segments: DataFrame, lo, hi) -> DataFrame:
 
 def sizes(segments: DataFrame) -> DataFrame:
     """(seg_id, n, width, bytes, sparse_planes)."""
-    return each(segments, lambda s: [{"seg_id": s.row["seg_id"], "n": s.n, "width": s.lay.width, "bytes": s.size_bytes(), "sparse_planes": sum(p["kind"] == "sparse" for p in s.row["planes"])}], "seg_id long, n int, width int, bytes long, sparse_planes int")
+    return each(reading(segments), lambda s: [{"seg_id": s.row["seg_id"], "n": s.n, "width": s.lay.width, "bytes": s.size_bytes(), "sparse_planes": sum(p["kind"] == "sparse" for p in s.row["planes"])}], "seg_id long, n int, width int, bytes long, sparse_planes int")

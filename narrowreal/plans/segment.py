@@ -1,7 +1,8 @@
 """Segments: independently encoded runs of rows, with kernels that answer from their planes.
 
-A segment is one row of a DataFrame (see SCHEMA); planes are separate binaries, so a plane that is not needed is not
-parsed. Kernels are NumPy over one segment; Spark moves segments, not values.
+A segment is one row of a DataFrame (see SCHEMA); each plane is a column of its own, so a plane that is not asked for is not
+read from the files. Kernels are NumPy over one segment; Spark moves segments, not values. Row keys that do not count up one by
+one are kept as packed differences.
 """
 
 from __future__ import annotations
@@ -16,10 +17,11 @@ from narrowreal.plans import sparse
 from narrowreal.plans.predicate import Pred, normalise
 from narrowreal.plans.spec import ColumnSpec, Layout
 
+PLANES = 8
+_PLANE = "struct<kind: string, width: int, frequent: int, n_outliers: int, bitmap: binary, payload: binary>"
 SCHEMA = (
-    "seg_id long, first_row long, n int, n_null int, p int, f int, width int, base_code long, min_code long, max_code long, "
-    "ts_min timestamp, ts_max timestamp, validity binary, "
-    "planes array<struct<kind: string, width: int, frequent: int, n_outliers: int, bitmap: binary, payload: binary>>"
+    "seg_id long, first_row long, last_row long, n int, n_null int, p int, f int, width int, base_code long, min_code long, max_code long, "
+    "ts_min timestamp, ts_max timestamp, validity binary, key_width int, keys binary, " + ", ".join(f"plane_{i + 1} {_PLANE}" for i in range(PLANES))
 )
 DENSITY = 0.06
 
@@ -36,6 +38,18 @@ def codes_of(values: np.ndarray, f: int) -> np.ndarray:
     return np.floor(values * float(1 << f)).astype(np.int64)
 
 
+def extracted(values: np.ndarray, f: int, low: float, high: float) -> np.ndarray:
+    """Codes of values from low to high: a constant mask and shift of the doubles' bits where all share one exponent.
+
+    Else the product with a power of two, which is exact, does the shift by each value's exponent in one instruction;
+    ``codes_by_mantissa`` gives the same by hand.
+    """
+    exponent = math.frexp(low)[1]
+    if low > 0 and exponent == math.frexp(high)[1] and 0 <= 53 - exponent - f < 63:
+        return codes_by_mask(values, f, exponent - 1)
+    return codes_of(values, f)
+
+
 def codes_by_mantissa(values: np.ndarray, f: int) -> np.ndarray:
     """The same codes from the bits of the doubles: significand shifted by the exponent, towards minus infinity."""
     raw = np.ascontiguousarray(values, np.float64).view(np.int64)
@@ -53,28 +67,32 @@ def codes_by_mask(values: np.ndarray, f: int, exponent: int) -> np.ndarray:
     return ((raw & ((1 << 52) - 1)) | (1 << 52)) >> (52 - exponent - f)
 
 
-def encode(values: np.ndarray, spec: ColumnSpec, seg_id: int = 0, first_row: int = 0, valid: np.ndarray | None = None, threshold: float = sparse.THRESHOLD, ts=None) -> dict:
-    """A segment row. The range is the specification's, else the segment's own."""
+def encode(values: np.ndarray, spec: ColumnSpec, seg_id: int = 0, first_row: int = 0, valid: np.ndarray | None = None, threshold: float = sparse.THRESHOLD, ts=None, keys: np.ndarray | None = None) -> dict:
+    """A segment row. The range is the specification's, else the segment's own. keys: ascending row keys, by default counted from first_row."""
     n, f = len(values), fraction_bits(spec.precision)
-    valid = np.ones(n, bool) if valid is None else valid
-    seen = values[valid]
-    if len(seen) and not np.isfinite(seen).all():
+    whole = valid is None or bool(valid.all())
+    seen = values if whole else values[valid]
+    least, most = (float(seen.min()), float(seen.max())) if len(seen) else (0.0, 0.0)
+    if not (math.isfinite(least) and math.isfinite(most)):
         raise ValueError("a value is not bounded")
-    own = codes_of(seen, f)
-    low, high = (int(own.min()), int(own.max())) if len(own) else (0, 0)
+    own = extracted(seen, f, least, most)
+    low, high = math.floor(least * 2**f), math.floor(most * 2**f)  # codes keep the order of values
     lo = low if spec.lo is None else math.floor(spec.lo * 2**f)
     hi = high if spec.hi is None else math.floor(spec.hi * 2**f)
     if len(own) and (low < lo or high > hi):
         raise ValueError("a value is outside the declared range")
     base = (lo >> f) << f if spec.base == "int" else lo
     width = (((hi >> f) - (lo >> f)).bit_length() + f) if spec.base == "int" else (hi - base).bit_length()
-    code = np.zeros(n, np.int64)
-    code[valid] = own - base
-    planes, left = [], width
-    while left:
-        w = min(8, left)
-        left -= w
-        plane = ((code >> left) & ((1 << w) - 1)).astype(np.uint8)
+    if whole:
+        code = own - base
+    else:
+        code = np.zeros(n, np.int64)
+        code[valid] = own - base
+    planes, rest = [], width % 8
+    aligned = np.ascontiguousarray(code >> rest if rest else code, "<i8").view(np.uint8).reshape(n, 8)  # whole bytes, the last one first
+    for i in range(-(-width // 8)):
+        w = 8 if i < width // 8 else rest
+        plane = np.ascontiguousarray(aligned[:, width // 8 - 1 - i]) if w == 8 else (code & ((1 << rest) - 1)).astype(np.uint8)
         frequent = sparse.decide(plane, w, threshold)
         if frequent is None:
             planes.append({"kind": "dense", "width": w, "frequent": 0, "n_outliers": 0, "bitmap": b"", "payload": plane.tobytes() if w == 8 else pack(plane, w)})
@@ -82,19 +100,51 @@ def encode(values: np.ndarray, spec: ColumnSpec, seg_id: int = 0, first_row: int
             bitmap, payload = sparse.encode(plane, frequent)
             planes.append({"kind": "sparse", "width": w, "frequent": frequent, "n_outliers": len(payload), "bitmap": bitmap, "payload": payload})
     ts_min, ts_max = (None, None) if ts is None or not n else (min(ts), max(ts))
+    last, key_width, packed = first_row + n - 1, 0, b""
+    if keys is not None and n:
+        first_row, last = int(keys[0]), int(keys[-1])
+        steps = np.diff(keys)
+        if (steps < 0).any():
+            raise ValueError("keys are not in order")
+        if (steps != 1).any():
+            key_width = max(1, int(steps.max()).bit_length())
+            packed = pack(steps, key_width)
     return {
-        "seg_id": seg_id, "first_row": first_row, "n": n, "n_null": int(n - valid.sum()), "p": spec.precision, "f": f, "width": width, "base_code": base, "min_code": low, "max_code": high,
-        "ts_min": ts_min, "ts_max": ts_max, "validity": bits(valid), "planes": planes,
+        "seg_id": seg_id, "first_row": first_row, "last_row": last, "n": n, "n_null": 0 if whole else int(n - np.count_nonzero(valid)), "p": spec.precision, "f": f, "width": width, "base_code": base,
+        "min_code": low, "max_code": high, "ts_min": ts_min, "ts_max": ts_max, "validity": b"" if whole else bits(valid), "key_width": key_width, "keys": packed, "planes": planes,
     }
 
 
+def flat(row: dict) -> dict:
+    """A segment row as the columns of SCHEMA."""
+    if len(row["planes"]) > PLANES:
+        raise ValueError("more planes than columns")
+    return {k: v for k, v in row.items() if k != "planes"} | {f"plane_{i + 1}": row["planes"][i] if i < len(row["planes"]) else None for i in range(PLANES)}
+
+
 def pack(values: np.ndarray, w: int) -> bytes:
-    """Values of w bits, one after the other."""
+    """Values of w bits, one after the other: eight of up to 8 bits fill w whole bytes."""
     if w <= 8:
-        return np.packbits(np.unpackbits(values.astype(np.uint8)[:, None], axis=1)[:, 8 - w :]).tobytes()
+        n = len(values)
+        v = np.zeros((-(-n // 8), 8), np.uint64)
+        v.ravel()[:n] = values
+        word = np.zeros(len(v), np.uint64)
+        for k in range(8):
+            word = (word << np.uint64(w)) | v[:, k]
+        word <<= np.uint64(64 - 8 * w)
+        return word.astype(">u8").view(np.uint8).reshape(-1, 8)[:, :w].tobytes()[: -(-n * w // 8)]
     return np.packbits((values[:, None] >> np.arange(w - 1, -1, -1)) & 1).tobytes()
 
 
+def byte_sum(x: np.ndarray) -> int:
+    """Sum of bytes, eight at a time: even and odd bytes of a word add up in lanes of 16 bits, no more than 256 words to a lane."""
+    head = len(x) // 2048 * 2048
+    words = np.frombuffer(x[:head].tobytes() if not x.flags["C_CONTIGUOUS"] else x[:head], np.uint64).reshape(-1, 256)
+    lanes = np.uint64(0x00FF00FF00FF00FF)
+    total = sum(int((part & lanes).sum(axis=1, dtype=np.uint64).view(np.uint16).sum(dtype=np.uint64)) for part in (words, words >> np.uint64(8))) if head else 0
+    return total + int(x[head:].sum(dtype=np.int64))
+
+
 def unpack(data: bytes, n: int, w: int) -> np.ndarray:
     if not w:
         return np.zeros(n, np.int64)
@@ -146,12 +196,29 @@ class Segment:
     """Kernels over one segment row."""
 
     def __init__(self, row: dict):
+        if "planes" not in row:  # columns; those that a query does not ask for are absent
+            row = row | {"planes": [x for i in range(PLANES) if (x := row.get(f"plane_{i + 1}")) is not None]}
         self.row, self.n, self.parsed = row, row["n"], {}
-        widths = [p["width"] for p in row["planes"]]
         spec = ColumnSpec(row["p"])
         self.lay = Layout(row["p"], row["f"], row["base_code"], row["width"], row["min_code"], row["max_code"], spec)
-        assert widths == self.lay.widths
-        self.valid = mask(row["validity"], self.n)
+        assert [p["width"] for p in row["planes"]] == self.lay.widths[: len(row["planes"])]
+        self.whole = not row["n_null"]
+        self.valid = np.ones(self.n, bool) if self.whole else mask(row["validity"], self.n)
+
+    def keys(self) -> np.ndarray:
+        """Row keys, ascending."""
+        first, w = self.row["first_row"], self.row["key_width"]
+        if not w:
+            return np.arange(first, first + self.n, dtype=np.int64)
+        return first + np.concatenate([[0], np.cumsum(unpack(self.row["keys"], self.n - 1, w))])
+
+    def rows_between(self, first: int, last: int) -> np.ndarray:
+        """Positions of the rows with keys first..last."""
+        if not self.row["key_width"]:
+            low, high = first - self.row["first_row"], last + 1 - self.row["first_row"]
+        else:
+            low, high = np.searchsorted(self.keys(), [first, last + 1])
+        return np.arange(max(0, int(low)), max(0, min(self.n, int(high))))
 
     def plane(self, i: int) -> np.ndarray:
         if i not in self.parsed:
@@ -196,9 +263,9 @@ class Segment:
 
     def _progress(self, op, code, start, strategy, threshold, stats) -> tuple[np.ndarray, np.ndarray]:
         """(rows decided to match, rows equal on all planes), most significant plane first."""
-        matched, pending, rows = np.zeros(self.n, bool), start.copy(), None
+        matched, pending, rows = np.zeros(self.n, bool), start, None  # start is not written to
         n = max(1, self.n)
-        count = int(pending.sum())
+        count = int(np.count_nonzero(pending))
         for i, c in enumerate(self.lay.cut(code)):
             if not count:
                 break
@@ -223,20 +290,21 @@ class Segment:
                     matched[hit[pending[hit]]] = True
                 equal = np.zeros(self.n, bool) if p["frequent"] != c else ~out
                 equal[at] = data == c
-                pending &= equal
-                count = int(pending.sum())
+                pending = pending & equal
+                count = int(np.count_nonzero(pending))
             elif how == "dense":
                 if rows is not None:
                     pending = np.zeros(self.n, bool)
                     pending[rows] = True
                     rows = None
                 x, examined = self.plane(i), self.n
+                every = count == self.n
                 if op in (">", ">="):
-                    matched |= pending & (x > c)
+                    matched |= x > c if every else pending & (x > c)
                 elif op in ("<", "<="):
-                    matched |= pending & (x < c)
-                pending &= x == c
-                count = int(pending.sum())
+                    matched |= x < c if every else pending & (x < c)
+                pending = x == c if every else pending & (x == c)
+                count = int(np.count_nonzero(pending))
             else:
                 if rows is None:
                     rows = np.flatnonzero(pending)
@@ -247,7 +315,7 @@ class Segment:
                     matched[rows[x < c]] = True
                 rows = rows[x == c]
                 count = len(rows)
-            stats.planes.append({"plane": i + 1, "n": self.n, "pending_in": before, "examined": examined, "density": density, "strategy": how, "matched_out": int(matched.sum()), "pending_out": count})
+            stats.planes.append({"plane": i + 1, "n": self.n, "pending_in": before, "examined": examined, "density": density, "strategy": how, "matched_out": int(np.count_nonzero(matched)), "pending_out": count})
         if rows is not None:
             pending = np.zeros(self.n, bool)
             pending[rows] = True
@@ -258,17 +326,23 @@ class Segment:
     # -- aggregates
     def extreme(self, kind: str = "max", candidates: np.ndarray | None = None, use_metadata: bool = True) -> tuple[float | None, np.ndarray]:
         """(value, rows that hold it)."""
-        rows = np.flatnonzero(self.valid if candidates is None else self.valid & candidates)
+        rows = None if self.whole and candidates is None else np.flatnonzero(self.valid if candidates is None else self.valid & candidates)
         out = np.zeros(self.n, bool)
-        if not len(rows):
+        if not (self.n if rows is None else len(rows)):
             return None, out
         code = 0
         for i, s in enumerate(self.lay.shifts):
+            if rows is None:
+                x = self.plane(i)
+                best = int(x.max() if kind == "max" else x.min())
+                rows = np.flatnonzero(x == best)
+                code += best << s
+                continue
             x = self.plane_at(i, rows)
             best = int(x.max() if kind == "max" else x.min())
             rows = rows[x == best]
             code += best << s
-        out[rows] = True
+        out[slice(None) if rows is None else rows] = True
         return self._value(code), out
 
     def _value(self, code: int) -> float:
@@ -281,35 +355,51 @@ class Segment:
 
     def sums(self, planes: int | None = None, candidates: np.ndarray | None = None) -> tuple[int, int, int]:
         """(count, low, high) in units of 2^-f; integers only. A sparse plane is summed from its outliers."""
+        every = self.whole and candidates is None
         rows = self.valid if candidates is None else self.valid & candidates
-        n, j = int(rows.sum()), self.lay.k if planes is None else planes
+        n, j = self.n if every else int(np.count_nonzero(rows)), self.lay.k if planes is None else planes
         total = self.lay.base * n
         for i in range(j):
             p = self.row["planes"][i]
             if p["kind"] == "sparse":
-                out = mask(p["bitmap"], self.n)
-                data = np.frombuffer(p["payload"], np.uint8)[rows[out]]
-                part = p["frequent"] * (n - len(data)) + int(data.sum(dtype=np.int64))
+                data = np.frombuffer(p["payload"], np.uint8)
+                if not every:
+                    data = data[rows[mask(p["bitmap"], self.n)]]
+                part = p["frequent"] * (n - len(data)) + byte_sum(data)
             else:
-                part = int(self.plane(i)[rows].sum(dtype=np.int64))
+                x = self.plane(i)
+                part = byte_sum(x if every else x[rows])
             total += part << self.lay.shifts[i]
         unit = 1 << (self.lay.shifts[j - 1] if j else self.lay.width)
         return n, total, total + n * unit
 
     # -- decoding
     def codes(self, planes: int | None = None, rows: np.ndarray | None = None) -> np.ndarray:
-        total = np.zeros(self.n if rows is None else len(rows), np.int64)
-        for i, s in enumerate(self.lay.shifts[: self.lay.k if planes is None else planes]):
-            x = self.plane(i) if rows is None else self.plane_at(i, rows)
-            total += x.astype(np.int64) << s
-        return total + self.lay.base
+        n, shifts = self.n if rows is None else len(rows), self.lay.shifts[: self.lay.k if planes is None else planes]
+        if not shifts:
+            return np.full(n, self.lay.base, np.int64)
+        # whole bytes side by side make the number without any arithmetic
+        full = sum(w == 8 for w in self.lay.widths[: len(shifts)])
+        total = np.zeros((n, 4 if full <= 3 and self.lay.width <= 31 else 8), np.uint8)
+        for i in range(full):
+            total[:, full - 1 - i] = self.plane(i) if rows is None else self.plane_at(i, rows)
+        total = total.view("<u4" if total.shape[1] == 4 else "<i8").ravel()
+        if len(shifts) > full:
+            x = self.plane(full) if rows is None else self.plane_at(full, rows)
+            total = (total << total.dtype.type(self.lay.widths[full])) | x
+        elif shifts[-1]:
+            total = total << total.dtype.type(shifts[-1])
+        return total.astype(np.int64) + self.lay.base
 
     def values(self, digits: int | None = None, rows: np.ndarray | None = None) -> np.ndarray:
         """Decoded values; NaN where null. Fixed widths make a row's place plain arithmetic."""
         full = digits is None or digits >= self.lay.p
         raw = self.codes(None if full else self.lay.planes_for(digits), rows) * 2.0**-self.lay.f
-        out = np.round(raw, self.lay.p) if full else raw
-        return np.where(self.valid if rows is None else self.valid[rows], out, np.nan)
+        if full:  # as np.round, in fewer passes
+            np.multiply(raw, 10.0**self.lay.p, out=raw)
+            np.rint(raw, out=raw)
+            raw /= 10.0**self.lay.p
+        return raw if self.whole else np.where(self.valid if rows is None else self.valid[rows], raw, np.nan)
 
     def size_bytes(self) -> int:
         """Payload, bitmaps and frequent bytes; metadata and validity apart."""

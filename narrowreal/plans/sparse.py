@@ -9,15 +9,20 @@ SAMPLE = 1024
 
 
 def vote(data: np.ndarray) -> tuple[int, int]:
-    """(candidate, counter) of the majority vote. Partial votes merge with ``merge_votes``.
+    """(candidate, counter) of the majority vote: unequal neighbours cancel, equal ones go on as one of twice the weight.
 
-    The counter of a majority candidate is its surplus over all others, taken here from counts at once.
+    Each round halves what is left and keeps one pair besides, so no counts of all values are held. A value with more than half of
+    the data is always the candidate; whether the candidate has that many is for a check on the data. Votes of parts
+    merge with ``merge_votes``.
     """
-    if not len(data):
-        return 0, 0
-    counts = np.bincount(data, minlength=256)
-    top = int(counts.argmax())
-    return top, max(0, int(2 * counts[top] - len(data)))
+    kept, weight = (0, 0), 1
+    while len(data):
+        if len(data) % 2:
+            kept = merge_votes(kept, (int(data[-1]), weight))
+        left, right = data[:-1:2] if len(data) % 2 else data[::2], data[1::2]
+        data = left[left == right]
+        weight *= 2
+    return kept
 
 
 def merge_votes(a: tuple[int, int], b: tuple[int, int]) -> tuple[int, int]:
@@ -41,9 +46,9 @@ def decide(plane: np.ndarray, width: int, threshold: float = THRESHOLD, sample:
         return None
     head = plane[:sample]
     candidate, surplus = vote(head)
-    if surplus <= 0:  # no majority in the head
+    if surplus <= 0 or 2 * np.count_nonzero(head == candidate) <= len(head):  # no majority in the head
         return None
-    return candidate if choose_kind(float((plane == candidate).mean()), threshold) == "sparse" else None
+    return candidate if choose_kind(np.count_nonzero(plane == candidate) / len(plane), threshold) == "sparse" else None
 
 
 def encode(plane: np.ndarray, frequent: int) -> tuple[bytes, bytes]:

@@ -1,7 +1,8 @@
 """``spark.read.format("narrowreal")`` over a folder of segments (Parquet), answering pushed filters from the planes.
 
 Options: ``path`` (a folder that driver and executors share, opened with pyarrow), ``column`` (name of the value column),
-``digits`` (read fewer planes). Segments whose extremes rule out a pushed comparison are not read.
+``digits`` (read fewer planes). Each row group is a partition: its segments' metadata come first, and planes are read of those
+segments alone whose extremes leave room for the pushed comparisons, and only as many as the digits need.
 Pushing needs spark.sql.python.filterPushdown.enabled.
 """
 
@@ -10,11 +11,13 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.dataset as ds
+import pyarrow.fs as fs
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual
 
 from narrowreal.plans import segment as seg
-from narrowreal.plans.predicate import Pred
+from narrowreal.plans.predicate import Pred, normalise
+from narrowreal.plans.spec import ColumnSpec, Layout
 
 _OPS = {EqualTo: "=", GreaterThan: ">", GreaterThanOrEqual: ">=", LessThan: "<", LessThanOrEqual: "<="}
 
@@ -25,7 +28,7 @@ class SegmentSource(DataSource):
         return "narrowreal"
 
     def schema(self):
-        return f"seg_id long, position int, {self.options.get('column', 'value')} double"
+        return f"seg_id long, position int, key long, {self.options.get('column', 'value')} double"
 
     def reader(self, schema):
         return SegmentReader(self.options)
@@ -33,7 +36,7 @@ class SegmentSource(DataSource):
 
 class SegmentReader(DataSourceReader):
     def __init__(self, options):
-        self.path, self.column = options["path"].removeprefix("file:"), options.get("column", "value")
+        self.path, self.column = options["path"], options.get("column", "value")
         self.digits = int(options["digits"]) if "digits" in options else None
         self.preds: list[Pred] = []
 
@@ -44,13 +47,39 @@ class SegmentReader(DataSourceReader):
             else:
                 yield f
 
+    def _store(self):
+        return fs.FileSystem.from_uri(self.path if "://" in self.path else f"file://{self.path.removeprefix('file:')}")
+
     def partitions(self):
-        return [InputPartition(f) for f in sorted(ds.dataset(self.path, format="parquet", exclude_invalid_files=True).files)] or [InputPartition(None)]
+        """A row group each: large files are read by many tasks."""
+        store, path = self._store()
+        parts = []
+        for fragment in ds.dataset(path, filesystem=store, format="parquet", exclude_invalid_files=True).get_fragments():
+            parts += [InputPartition((fragment.path, g.id)) for g in fragment.row_groups]
+        return parts or [InputPartition(None)]
+
+    def _possible(self, row: dict) -> bool:
+        """Whether the segment's extremes leave room for a match."""
+        if row["n"] == row["n_null"]:
+            return not self.preds
+        lay = Layout(row["p"], row["f"], row["base_code"], row["width"], row["min_code"], row["max_code"], ColumnSpec(row["p"]))
+        return all(normalise(p.op, p.value, lay)[0] != "none" for p in self.preds)
 
     def read(self, partition):
         if partition.value is None:
             return
-        for b in ds.dataset(partition.value, format="parquet").to_batches(batch_size=4):
+        store, _ = self._store()
+        file, group = partition.value
+        part = ds.ParquetFileFormat().make_fragment(file, filesystem=store, row_groups=[group])
+        meta = part.to_table(columns=["seg_id", "n", "n_null", "p", "f", "base_code", "width", "min_code", "max_code"]).to_pylist()
+        asked = [r["seg_id"] for r in meta if self._possible(r)]
+        if not asked:  # no plane is read
+            return
+        planes = seg.PLANES
+        if self.digits is not None:
+            planes = max(len(Layout(r["p"], r["f"], 0, r["width"], 0, 0, ColumnSpec(r["p"])).widths) if self.digits >= r["p"] else Layout(r["p"], r["f"], 0, r["width"], 0, 0, ColumnSpec(r["p"])).planes_for(self.digits) for r in meta)
+        columns = [c for c in part.physical_schema.names if not c.startswith("plane_") or int(c[6:]) <= planes]
+        for b in part.to_batches(columns=columns, filter=ds.field("seg_id").isin(asked), batch_size=4):
             for row in b.to_pylist():
                 s = seg.Segment(row)
                 rows = s.valid if self.preds else np.ones(s.n, bool)
@@ -59,7 +88,7 @@ class SegmentReader(DataSourceReader):
                 at = np.flatnonzero(rows)
                 if len(at):
                     v = s.values(self.digits, at)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), row["seg_id"])), pa.array(at.astype(np.int32)), pa.array(v, from_pandas=True)], ["seg_id", "position", self.column])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), row["seg_id"])), pa.array(at.astype(np.int32)), pa.array(s.keys()[at]), pa.array(v, from_pandas=True)], ["seg_id", "position", "key", self.column])
 
 
 def register(spark: SparkSession) -> None:

@@ -5,8 +5,6 @@ Streams run to the end of what is there (available-now trigger) into Parquet or
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -17,16 +15,7 @@ from pyspark.sql.types import TimestampNTZType
 from narrowreal.operators import segments
 from narrowreal.operators.encoded import Encoded, encode
 from narrowreal.plans.spec import ColumnSpec
-
-
-def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh folder under spark.checkpoint.dir, or a temporary one where that is unset (tests)."""
-    sc = spark.sparkContext
-    root = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
-    if not root:
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="narrowreal"))
-        root = sc.getCheckpointDir()
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+from narrowreal.sources.store import scratch
 
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -88,7 +88,7 @@ def r_scan_source(spark, sf):
     spark.conf.set(key, "true")
     try:
         found = spark.read.format("narrowreal").option("path", path).load().where("value > 20")
-        found = found.select((F.col("seg_id") * 4096 + F.col("position")).alias("event_id"), "value")
+        found = found.select(F.col("key").alias("event_id"), "value")
         found._jdf.queryExecution().executedPlan()  # planned while pushing is on
         return found
     finally:
@@ -527,7 +527,7 @@ def r_stream_segments(spark, sf):
     ingest.ingest_segments(ingest.events_stream(spark, sf), "value", ColumnSpec(2), "event_id", folder, 4096, "ts")
     s = spark.read.schema(segments.fields()).parquet(folder)
     got = segments.values_where(s, Pred(">", 20.0))
-    return got.select((F.col("seg_id") * 4096 + F.col("position")).alias("event_id"), "value")
+    return got.select(F.col("key").alias("event_id"), "value")
 
 
 # -- functions ------------------------------------------------------------------------------------------------------------------------

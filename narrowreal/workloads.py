@@ -19,7 +19,8 @@ from narrowreal.operators.encoded import Encoded, decode_radix, encode, encode_r
 from narrowreal.plans import sparse
 from narrowreal.plans.predicate import Pred, among, between
 from narrowreal.plans.spec import ColumnSpec
-from narrowreal.sources.datasets import STAND_INS, VIEWS, D, digits, duck, run, spike_sql, view
+from narrowreal.sources.datasets import STAND_INS, VIEWS, D, digits, duck, spike_sql, view
+from narrowreal.sources.store import StoredColumn, kept
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -36,8 +37,18 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+def column(spark: SparkSession, sf: str, name: str) -> StoredColumn:
+    """The view's column, stored as planes."""
+    return kept(spark, (sf, name), view(spark, sf, name), "v", ColumnSpec(digits(name)))
+
+
 def enc(spark: SparkSession, sf: str, name: str) -> Encoded:
-    return encode(view(spark, sf, name), "v", ColumnSpec(digits(name)))
+    return column(spark, sf, name).planes
+
+
+def table_column(spark: SparkSession, sf: str, table: str, keys: list[str], col: str) -> Encoded:
+    """Columns of a table, stored with ``col`` as planes of two digits."""
+    return kept(spark, (sf, table, *keys, col), spark.read.parquet(f"{sf}/{table}.parquet").select(*keys, col), col, ColumnSpec(2)).planes
 
 
 def union(frames: list[DataFrame]) -> DataFrame:
@@ -135,12 +146,7 @@ for _pad in (False, True):
 @query("w_segments_value", f"SELECT row_id, v FROM ({VIEWS['value'][0]})")
 def w_segments_value(spark, sf):
     s = segments.encode(view(spark, sf, "value"), "v", ColumnSpec(2), "row_id", 4096)
-    return with_row(segments.decode(s), s).select("row_id", F.col("value").alias("v"))
-
-
-def with_row(cells: DataFrame, s: DataFrame) -> DataFrame:
-    """Row keys of (seg_id, position): keys of events are dense, so the first one of a segment is enough."""
-    return cells.join(s.select("seg_id", "first_row"), "seg_id").withColumn("row_id", F.col("first_row") + F.col("position"))
+    return segments.decode(s).select(F.col("key").alias("row_id"), F.col("value").alias("v"))
 
 
 def codec_round_trip(spark, sf, codec: str, name: str = "value", span: int = 4096) -> DataFrame:
@@ -207,14 +213,42 @@ def w_sparse_size(spark, sf):
     return got.select("plane", "n", "n_frequent", F.col("n").alias("dense_bytes"), size.alias("sparse_bytes"), (size < F.col("n")).alias("pays"))
 
 
-@query("w_majority_vote")
+_MAJORITY = lambda n: f"SELECT '{n}' AS dataset, plane, CASE WHEN n_frequent * 2 > n THEN frequent END AS majority, CASE WHEN n_frequent * 2 > n THEN n_frequent END AS n_majority FROM ({_share_sql(plane_rows(n), n)})"
+
+
+@query("w_majority_vote", each(_MAJORITY, ("d_spike", "d_cluster", "d_spike_both")))
 def w_majority_vote(spark, sf):
-    """Vote and verification of each plane's head against the exact most frequent byte."""
-    e = enc(spark, sf, "d_spike")
-    head = e.df.orderBy("row_id").limit(sparse.SAMPLE)
-    exact = e.top_shares().select("plane", "frequent", "share")
-    heads = e.on(head).top_shares().select("plane", F.col("frequent").alias("voted"), (F.col("share") > 0.5).alias("majority"))
-    return exact.join(heads, "plane")
+    """Votes of parts of each plane are merged, and the candidate is checked on the plane: null where no byte has a majority."""
+
+    def votes(names):
+        def run(batches):
+            import numpy as np
+            import pyarrow as pa
+
+            kept_votes = [(0, 0)] * len(names)
+            for b in batches:
+                kept_votes = [sparse.merge_votes(v, sparse.vote(b.column(n).drop_null().to_numpy(zero_copy_only=False).astype(np.uint8))) for n, v in zip(names, kept_votes)]
+            yield pa.RecordBatch.from_pylist([{"plane": i + 1, "candidate": c, "counter": k} for i, (c, k) in enumerate(kept_votes)], pa.schema([("plane", pa.int32()), ("candidate", pa.int64()), ("counter", pa.int64())]))
+
+        return run
+
+    def merged(t):
+        import pyarrow as pa
+
+        total = (0, 0)
+        for c, k in sorted(zip(t["candidate"].to_pylist(), t["counter"].to_pylist())):  # a vote a partition
+            total = sparse.merge_votes(total, (c, k))
+        return pa.table({"plane": pa.array([t["plane"][0].as_py()], pa.int32()), "candidate": pa.array([total[0]], pa.int64())})
+
+    parts = []
+    for n in ("d_spike", "d_cluster", "d_spike_both"):
+        e = enc(spark, sf, n)
+        voted = {r.plane: r.candidate for r in e.df.select(*e.names).mapInArrow(votes(e.names), "plane int, candidate long, counter long").groupBy("plane").applyInArrow(merged, "plane int, candidate long").collect()}  # a row a plane
+        counts = e.df.agg(F.count("*").alias("n"), *(F.count_if(F.col(x) == voted[i + 1]).alias(f"c{i}") for i, x in enumerate(e.names)))
+        won = lambda i, x: F.when(F.col(f"c{i}") * 2 > F.col("n"), x)
+        rows = [F.struct(F.lit(i + 1).alias("plane"), won(i, F.lit(voted[i + 1]).cast("long")).alias("majority"), won(i, F.col(f"c{i}")).alias("n_majority")) for i in range(e.lay.k)]
+        parts.append(counts.select(F.inline(F.array(*rows))).select(F.lit(n).alias("dataset"), "plane", "majority", "n_majority"))
+    return union(parts)
 
 
 # -- sizes and speeds ----------------------------------------------------------------------------------------------------
@@ -296,7 +330,7 @@ def w_encode_speed(spark, sf):
 
 @query("w_query_speed")
 def w_query_speed(spark, sf):
-    return _measure(spark, sf, ("value", "d_spike", "d_charge"))
+    return _measure(spark, sf, STAND_INS)
 
 
 @query("w_radar")
@@ -344,12 +378,11 @@ def w_decode_error(spark, sf):
 
 # -- filters -------------------------------------------------------------------------------------------------------------
 def modal(spark, sf, n: str) -> float:
-    """The most frequent value, ties to the smallest: one row to the driver."""
-    return view(spark, sf, n).groupBy("v").count().orderBy(F.desc("count"), "v").first().v
+    return column(spark, sf, n).common()
 
 
 def top(spark, sf, n: str, kind: str = "max") -> float:
-    return enc(spark, sf, n).extreme(kind).first().value
+    return column(spark, sf, n).extreme(kind)
 
 
 _MODE = lambda n: f"(SELECT v FROM (SELECT v, count(*) AS c FROM ({VIEWS[n][0]}) GROUP BY v) ORDER BY c DESC, v LIMIT 1)"
@@ -406,42 +439,25 @@ def _sparse_tests(n: str) -> str:
     return " UNION ALL ".join(f"SELECT '{n}' AS dataset, '{k}' AS test, row_id, v FROM ({VIEWS[n][0]}) WHERE v {op} {c}" for k, op, c in (("eq_frequent", "=", _MODE(n)), ("eq_outlier", "=", _MAX(n)), ("gt", ">", D(100))))
 
 
-@query("w_filter_on_sparse", each(_sparse_tests, ("d_spike",)))
+@query("w_filter_on_sparse", each(_sparse_tests, ("d_spike", "d_cluster")))
 def w_filter_on_sparse(spark, sf):
-    n = "d_spike"
-    s = segments.encode(view(spark, sf, n), "v", ColumnSpec(2), "row_id", 4096)
-    tests = (("eq_frequent", Pred("=", modal(spark, sf, n))), ("eq_outlier", Pred("=", top(spark, sf, n))), ("gt", Pred(">", 100.0)))
-    return union([with_row(segments.values_where(segments.prune(s, p, ColumnSpec(2)), p), s).select(F.lit(n).alias("dataset"), F.lit(k).alias("test"), "row_id", F.col("value").alias("v")) for k, p in tests])
+    parts = []
+    for n in ("d_spike", "d_cluster"):
+        c, spec = column(spark, sf, n), ColumnSpec(digits(n))
+        s = segments.encode(view(spark, sf, n), "v", spec, "row_id", 4096)
+        tests = (("eq_frequent", Pred("=", c.common())), ("eq_outlier", Pred("=", c.extreme("max"))), ("gt", Pred(">", 100.0)))
+        parts += [segments.values_where(segments.prune(s, p, spec), p).select(F.lit(n).alias("dataset"), F.lit(k).alias("test"), F.col("key").alias("row_id"), F.col("value").alias("v")) for k, p in tests]
+    return union(parts)
 
 
 @query("w_warm_start", "SELECT event_id AS row_id, value AS v FROM events WHERE event_type = (SELECT min(event_type) FROM events) AND value > 20")
 def w_warm_start(spark, sf):
-    """A string filter hands its bitmap to the float filter, segment by segment."""
+    """A string filter hands its bitmap to the float filter, segment by segment; only rows that pass both are decoded."""
     ev = spark.read.parquet(f"{sf}/events.parquet")
     s = segments.encode(ev, "value", ColumnSpec(2), "event_id", 4096)
-    first = ev.agg(F.min("event_type").alias("t"))
-    marks = ev.join(F.broadcast(first), F.col("event_type") == F.col("t")).groupBy(F.expr("event_id div 4096").alias("seg_id")).agg(F.collect_list(F.expr("cast(event_id % 4096 as int)")).alias("at"))
-
-    def pack(batches):
-        import numpy as np
-        import pyarrow as pa
-
-        from narrowreal.plans import segment as seg
-
-        for b in batches:
-            rows = []
-            for at in b.column("at").to_pylist():
-                m = np.zeros(4096, bool)
-                m[at] = True
-                rows.append(seg.bits(m))
-            yield pa.RecordBatch.from_arrays([b.column("seg_id"), pa.array(rows, pa.binary())], ["seg_id", "rows"])
-
-    # positions equal key modulo segment size only where segments start at a multiple of it and keys are dense
-    got = segments.where(s, Pred(">", 20.0), bitmaps=marks.mapInArrow(pack, "seg_id long, rows binary"))
-    bit = F.expr("conv(hex(substring(rows, cast(position div 8 as int) + 1, 1)), 16, 10)").cast("int")
-    cells = got.select("seg_id", "rows", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("position")).where(bit.bitwiseAND(F.expr("cast(shiftleft(1, 7 - position % 8) as int)")) > 0)
-    hits = cells.select((F.col("seg_id") * 4096 + F.col("position")).alias("row_id"))
-    return hits.join(ev.select(F.col("event_id").alias("row_id"), F.col("value").alias("v")), "row_id")
+    first = ev.agg(F.min("event_type")).first()[0]
+    marks = segments.bitmaps_of(s, ev.where(F.col("event_type") == first).select("event_id"))
+    return segments.values_where(s, Pred(">", 20.0), bitmaps=marks).select(F.col("key").alias("row_id"), F.col("value").alias("v"))
 
 
 def _trace_sql(n: str, op_c) -> str:
@@ -547,7 +563,7 @@ def w_sum_filtered(spark, sf):
 
 @query("w_sum_by_key", f"SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(CAST(floor(l_extendedprice * {scale(2)}) AS BIGINT)) AS DECIMAL(38,0)) AS low FROM lineitem GROUP BY ALL")
 def w_sum_by_key(spark, sf):
-    e = encode(spark.read.parquet(f"{sf}/lineitem.parquet").select("l_returnflag", "l_linestatus", "l_extendedprice"), "l_extendedprice", ColumnSpec(2))
+    e = table_column(spark, sf, "lineitem", ["l_returnflag", "l_linestatus"], "l_extendedprice")
     return e.sums(["l_returnflag", "l_linestatus"]).select("l_returnflag", "l_linestatus", "n", "low")
 
 
@@ -575,9 +591,9 @@ for _j in (1, 2):
 
 
 # -- materialisation -----------------------------------------------------------------------------------------------------
-@query("w_materialize_full", each(lambda n: f"SELECT '{n}' AS dataset, row_id, v FROM ({VIEWS[n][0]})", ("d_unit5", "retail", "value")))
+@query("w_materialize_full", each(lambda n: f"SELECT '{n}' AS dataset, row_id, v FROM ({VIEWS[n][0]})"))
 def w_materialize_full(spark, sf):
-    return union([enc(spark, sf, n).decode().select(F.lit(n).alias("dataset"), "row_id", "v") for n in ("d_unit5", "retail", "value")])
+    return union([enc(spark, sf, n).decode().select(F.lit(n).alias("dataset"), "row_id", "v") for n in STAND_INS])
 
 
 for _p in range(6):
@@ -585,22 +601,37 @@ for _p in range(6):
     @query(f"w_materialize_p{_p}", each(lambda n, p=_p: (
         f"SELECT '{n}' AS dataset, row_id, planes, CAST(((code >> s) << s) + base AS DOUBLE) * {D(2.0 ** -fraction_bits(digits(n)))} AS v FROM (SELECT *, least(CAST(ceil(w / 8.0) AS INTEGER), CAST(ceil((w - {fraction_bits(digits(n))} + {min(fraction_bits(digits(n)), fraction_bits(p))}) / 8.0) AS INTEGER)) AS planes, "
         f"greatest(w - 8 * least(CAST(ceil(w / 8.0) AS INTEGER), CAST(ceil((w - {fraction_bits(digits(n))} + {min(fraction_bits(digits(n)), fraction_bits(p))}) / 8.0) AS INTEGER)), 0) AS s FROM ({coded(n)}))"
-    ), ("d_unit5",)))
+    ), ("d_unit5", "price")))
     def w_materialize(spark, sf, p=_p):
-        e = enc(spark, sf, "d_unit5")
-        j = e.lay.planes_for(p)
-        return e.df.select(F.lit("d_unit5").alias("dataset"), "row_id", F.lit(j).alias("planes"), (e.code(j) * 2.0**-e.lay.f).alias("v"))
+        def one(n):
+            e = enc(spark, sf, n)
+            j = e.lay.planes_for(p)
+            return e.df.select(F.lit(n).alias("dataset"), "row_id", F.lit(j).alias("planes"), (e.code(j) * 2.0**-e.lay.f).alias("v"))
+
+        return union([one(n) for n in ("d_unit5", "price")])
 
 
 @query("w_precision_curve")
 def w_precision_curve(spark, sf):
-    e = enc(spark, sf, "price")
-    return spark.createDataFrame(metrics.precision_curve(e.lay), "digits int, bits int, planes int")
+    """Planes read, bytes read and seconds of reading, filtering and summing the stored column at each number of digits."""
+    e, rows = enc(spark, sf, "price"), []
+    n = e.df.count()
+    raw = 8 * n / 1e6
+    for d, need, planes in metrics.precision_curve(e.lay):
+        cut_at = e.value(d)
+        work = {
+            "read": lambda: e.df.select(e.code(planes).alias("c")).agg(F.bit_xor("c")).collect(),  # noqa: B023
+            "filter": lambda: e.df.where(cut_at > 50_000.0).agg(F.count("*")).collect(),  # noqa: B023
+            "sum": lambda: e.sums(planes=planes).collect(),  # noqa: B023
+        }
+        seconds = {k: metrics.timed(w, 0.0)[0] for k, w in work.items()}
+        rows.append((d, need, planes, n * sum(e.lay.widths[:planes]) // 8, *(raw / s for s in seconds.values())))
+    return spark.createDataFrame(rows, "digits int, bits int, planes int, bytes long, read_mbs double, filter_mbs double, sum_mbs double")
 
 
 @query("w_having_avg", "SELECT user_id FROM (SELECT user_id, sum(CAST(floor(value * CAST(100 AS DOUBLE) + CAST(0.5 AS DOUBLE)) AS BIGINT)) AS s, count(*) AS n FROM events GROUP BY user_id) WHERE s > 2100 * n")
 def w_having_avg(spark, sf):
-    e = encode(spark.read.parquet(f"{sf}/events.parquet").select("user_id", "value"), "value", ColumnSpec(2))
+    e = table_column(spark, sf, "events", ["user_id"], "value")
     return e.having_avg_above(["user_id"], 21.0)
 
 
@@ -610,21 +641,39 @@ def w_slice_rows(spark, sf):
     return segments.slice_rows(s, 500, 999)
 
 
+@query("w_slice_gapped", "SELECT 'orders' AS dataset, o_orderkey * 10 AS row, o_totalprice AS value FROM orders WHERE o_orderkey * 10 BETWEEN 45 AND 1005 UNION ALL SELECT 'lineitem', l_orderkey, l_extendedprice FROM lineitem WHERE l_orderkey BETWEEN 100 AND 240")
+def w_slice_gapped(spark, sf):
+    """Slices of keys with gaps, and of keys that repeat."""
+    orders = spark.read.parquet(f"{sf}/orders.parquet").select((F.col("o_orderkey") * 10).alias("k"), F.col("o_totalprice").alias("v"))
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").select(F.col("l_orderkey").alias("k"), F.col("l_extendedprice").alias("v"))
+    one = lambda name, df, first, last: segments.slice_rows(segments.encode(df, "v", ColumnSpec(2), "k", 100), first, last).select(F.lit(name).alias("dataset"), "row", "value")
+    return union([one("orders", orders, 45, 1005), one("lineitem", lines, 100, 240)])
+
+
+@query("w_value_at", "SELECT event_id AS row, value FROM events WHERE event_id = 777")
+def w_value_at(spark, sf):
+    s = segments.encode(spark.read.parquet(f"{sf}/events.parquet"), "value", ColumnSpec(2), "event_id", 256)
+    return segments.value_at(s, 777)
+
+
 @query("w_slice_time", "SELECT event_id, value FROM events WHERE ts >= (SELECT min(ts) + INTERVAL 1 DAY FROM events) AND ts <= (SELECT min(ts) + INTERVAL 3 DAY FROM events) AND value > 10")
 def w_slice_time(spark, sf):
+    """Segments whose times overlap the interval are filtered with the bitmap of the rows within it."""
     ev = spark.read.parquet(f"{sf}/events.parquet")
     first = ev.agg(F.min("ts").alias("t")).select(F.expr("t + interval 1 day").alias("lo"), F.expr("t + interval 3 days").alias("hi")).first()
     at = lambda t: F.lit(str(t)).cast(ev.schema["ts"].dataType)  # noqa: E731 - wall clock, whatever the zone of the session
-    e = encode(ev.where((F.col("ts") >= at(first.lo)) & (F.col("ts") <= at(first.hi))).select("event_id", "value"), "value", ColumnSpec(2, 0.0, 1e6))
-    return e.where(Pred(">", 10.0)).decode().select("event_id", "value")
+    s = segments.encode(ev, "value", ColumnSpec(2, 0.0, 1e6), "event_id", 4096, ts="ts")
+    s = segments.within(s, at(first.lo).cast("timestamp"), at(first.hi).cast("timestamp"))
+    marks = segments.bitmaps_of(s, ev.where((F.col("ts") >= at(first.lo)) & (F.col("ts") <= at(first.hi))).select("event_id"))
+    return segments.values_where(s, Pred(">", 10.0), bitmaps=marks).select(F.col("key").alias("event_id"), "value")
 
 
 # -- end-to-end device queries -------------------------------------------------------------------------------------------
 @query("w_last_loc", "SELECT user_id, event_id, value, c_acctbal FROM (SELECT user_id, event_id, value, row_number() OVER (PARTITION BY user_id ORDER BY ts DESC, event_id DESC) AS r FROM events) JOIN customer ON user_id = c_custkey WHERE r = 1")
 def w_last_loc(spark, sf):
     """Latest reading of every device; floats travel as planes and are decoded for the result rows alone."""
-    e = encode(spark.read.parquet(f"{sf}/events.parquet").select("user_id", "event_id", "ts", "value"), "value", ColumnSpec(2))
-    c = encode(spark.read.parquet(f"{sf}/customer.parquet").select("c_custkey", "c_acctbal"), "c_acctbal", ColumnSpec(2))
+    e = table_column(spark, sf, "events", ["user_id", "event_id", "ts"], "value")
+    c = table_column(spark, sf, "customer", ["c_custkey"], "c_acctbal")
     latest = e.df.groupBy("user_id").agg(F.max_by(F.struct("event_id", *e.names), F.struct("ts", "event_id")).alias("x")).select("user_id", "x.*")
     met = latest.join(c.df, F.col("user_id") == F.col("c_custkey"))
     return met.select("user_id", "event_id", e.value().alias("value"), c.value().alias("c_acctbal"))
@@ -632,7 +681,7 @@ def w_last_loc(spark, sf):
 
 @query("w_low_fuel", "SELECT l_partkey, p_brand, n, CAST(latest AS DATE) AS latest FROM (SELECT l_partkey, count(*) AS n, max(l_shipdate) AS latest FROM lineitem WHERE l_discount < 0.03 GROUP BY l_partkey) JOIN part ON l_partkey = p_partkey")
 def w_low_fuel(spark, sf):
-    e = encode(spark.read.parquet(f"{sf}/lineitem.parquet").select("l_partkey", "l_shipdate", "l_discount"), "l_discount", ColumnSpec(2))
+    e = table_column(spark, sf, "lineitem", ["l_partkey", "l_shipdate"], "l_discount")
     low = e.where(Pred("<", 0.03)).df.groupBy("l_partkey").agg(F.count("*").alias("n"), F.max("l_shipdate").cast("date").alias("latest"))
     part = spark.read.parquet(f"{sf}/part.parquet").select("p_partkey", "p_brand")
     return low.join(part, F.col("l_partkey") == F.col("p_partkey")).select("l_partkey", "p_brand", "n", "latest")
@@ -640,7 +689,7 @@ def w_low_fuel(spark, sf):
 
 @query("w_high_load", "SELECT o_orderkey, c_name, n_name, o_totalprice FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey WHERE o_totalprice > 450000")
 def w_high_load(spark, sf):
-    e = encode(spark.read.parquet(f"{sf}/orders.parquet").select("o_orderkey", "o_custkey", "o_totalprice"), "o_totalprice", ColumnSpec(2))
+    e = table_column(spark, sf, "orders", ["o_orderkey", "o_custkey"], "o_totalprice")
     hits = e.where(Pred(">", 450000.0))
     c = spark.read.parquet(f"{sf}/customer.parquet").select("c_custkey", "c_name", "c_nationkey")
     n = spark.read.parquet(f"{sf}/nation.parquet").select("n_nationkey", "n_name")
