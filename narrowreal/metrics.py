@@ -10,7 +10,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from narrowreal.functions.precision import fraction_bits
-from narrowreal.operators.codecs import CODECS, Codec, ScaleOverflow, compare
+from narrowreal.operators.codecs import CODECS, VARIANTS, Codec, ScaleOverflow, compare
 from narrowreal.plans.spec import Layout
 
 
@@ -84,16 +84,18 @@ def timed(work: Callable, least: float = 0.02) -> tuple[float, object]:
             return took / runs, out
 
 
-def measure(v: np.ndarray, p: int, codecs: list[str] | None = None, least: float = 0.02, asked: tuple[str, ...] | None = None, common: float | None = None, top: float | None = None) -> list[dict]:
+def measure(v: np.ndarray, p: int, codecs: list[str] | None = None, least: float = 0.02, asked: tuple[str, ...] | None = None, common: float | None = None, top: float | None = None, low: float | None = None) -> list[dict]:
     """Ratio, seconds and throughputs (MB of raw doubles a second) of each codec on one run of values, checked against the plain answers.
 
-    ``asked`` names the operations, all if None; ``common`` and ``top`` are the constants of the filters, by default the run's own.
+    ``asked`` names the operations, all if None; ``common`` and ``top`` are the constants of the filters, ``low`` and ``top`` the range that
+    variants with a given one are told, by default the run's own. ``codecs`` may also name VARIANTS; by default all CODECS.
     """
     out = []
     common = float(_mode(v)) if common is None else common
     top = float(v.max()) if top is None else top
+    low = float(v.min()) if low is None else low
     for name in codecs or list(CODECS):
-        codec = CODECS[name]
+        codec = CODECS[name] if name in CODECS else VARIANTS[name](low, top)
         row = {"codec": name, "n": len(v), "raw_bytes": 8 * len(v), "workable": True}
         try:
             encode_s, (data, meta) = timed(lambda: codec.encode(v, p), least)
@@ -140,16 +142,15 @@ def float_share(float_s: float, total_s: float) -> float:
     return float_s / total_s if total_s else 0.0
 
 
-def calibrate_density(n: int = 1 << 20, densities: tuple[float, ...] = (0.005, 0.01, 0.02, 0.04, 0.06, 0.1, 0.2, 0.4), seed: int = 1) -> tuple[list[tuple[float, float, float]], float]:
-    """[(density, dense s, probe s)] and the density at which probing stops paying, on this machine."""
-    rng = np.random.default_rng(seed)
-    plane = rng.integers(0, 256, n).astype(np.uint8)
+def calibrate_density(plane: np.ndarray, densities: tuple[float, ...] = (0.005, 0.01, 0.02, 0.04, 0.06, 0.1, 0.2, 0.4), seed: int = 1) -> tuple[list[tuple[float, float, float]], float]:
+    """[(density, dense s, probe s)] on a plane's bytes, and the density at which probing stops paying, on this machine."""
+    rng, n = np.random.default_rng(seed), len(plane)
     out, crossing = [], densities[-1]
     for d in densities:
         pending = rng.random(n) < d
         rows = np.flatnonzero(pending)
-        dense, _ = timed(lambda: pending & (plane == 7), 0.01)
-        probe, _ = timed(lambda: rows[plane[rows] == 7], 0.01)
+        dense, _ = timed(lambda: pending & (plane == plane[0]), 0.01)
+        probe, _ = timed(lambda: rows[plane[rows] == plane[0]], 0.01)
         out.append((d, dense, probe))
     for d, dense, probe in out:
         if probe > dense:

@@ -341,3 +341,11 @@ CODECS: dict[str, Codec] = {
         Xor("xor_offset", offset=16384.0), Bytes("gzip9"), Bytes("snappy"), Bytes("zlib"), Dictionary(), DecimalControl(),
     )
 }
+
+#: Variants of the plane codec for ablations, made from the range of the whole column.
+VARIANTS = {
+    "plane_given": lambda low, high: Plane(low, high),
+    "plane_no_sparse": lambda low, high: Plane(sparse=False),
+    "plane_dense": lambda low, high: Plane(strategy="dense"),
+    "plane_probe": lambda low, high: Plane(strategy="probe"),
+}

@@ -12,7 +12,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from narrowreal.plans.predicate import Pred, rewrite
+from narrowreal.plans.predicate import Pred, parse, rewrite
 from narrowreal.plans.spec import ColumnSpec, Layout, guarded, resolve
 
 
@@ -80,6 +80,10 @@ class Encoded:
     def where(self, pred: Pred, order: list[int] | None = None) -> "Encoded":
         return self.on(self.df.where(self.condition(pred, order)))
 
+    def filter(self, condition: str) -> "Encoded":
+        """Rows that satisfy an SQL condition on the logical column."""
+        return self.where(parse(condition, self.name))
+
     def selective_order(self) -> list[int]:
         """Planes by the share of their most frequent byte, least first."""
         shares = self.top_shares().orderBy("share", "plane").select("plane").collect()  # a row a plane

@@ -7,6 +7,7 @@ against the range; what remains is compared plane by plane, most significant fir
 from __future__ import annotations
 
 import math
+import re
 from dataclasses import dataclass
 from functools import reduce
 
@@ -44,6 +45,87 @@ def among(values: list[float]) -> Pred:
     return reduce(Pred.__or__, (Pred("=", v) for v in values))
 
 
+_TOKEN = re.compile(r"\s*(?:(<>|!=|<=|>=|==|[=<>(),])|([-+]?(?:\d+\.?\d*|\.\d+)(?:[eE][-+]?\d+)?)|([A-Za-z_][\w.]*)|(.))")
+_FLIP = {"<": ">", ">": "<", "<=": ">=", ">=": "<=", "=": "=", "<>": "<>"}
+
+
+def parse(text: str, column: str) -> Pred:
+    """A condition on one logical column as SQL writes it: comparisons with numbers on either side, BETWEEN, IN, AND, OR, NOT, brackets."""
+    tokens = [m[1] or m[2] or m[3] or m[4] for m in _TOKEN.finditer(text.strip())]
+    at = 0
+
+    def peek() -> str:
+        return tokens[at].lower() if at < len(tokens) else ""
+
+    def take(*asked: str) -> str:
+        nonlocal at
+        if at >= len(tokens) or asked and tokens[at].lower() not in asked:
+            raise ValueError(f"expected {' or '.join(asked) or 'more'} in {text!r}")
+        at += 1
+        return tokens[at - 1]
+
+    def number() -> float:
+        word = take()
+        try:
+            return float(word)
+        except ValueError:
+            raise ValueError(f"{word!r} in {text!r} is no number") from None
+
+    def operator() -> str:
+        return {"!=": "<>", "==": "="}.get(op := take(*OPS, "!=", "=="), op)
+
+    def either() -> Pred:
+        left = both()
+        while peek() == "or":
+            take()
+            left = left | both()
+        return left
+
+    def both() -> Pred:
+        left = one()
+        while peek() == "and":
+            take()
+            left = left & one()
+        return left
+
+    def one() -> Pred:
+        if peek() == "not":
+            take()
+            return ~one()
+        if peek() == "(":
+            take()
+            inner = either()
+            take(")")
+            return inner
+        if peek() != column.lower():
+            value = number()
+            op = operator()
+            take(column.lower())
+            return Pred(_FLIP[op], value)
+        take()
+        negated = peek() == "not" and bool(take())
+        if peek() == "between":
+            take()
+            low = number()
+            take("and")
+            found = between(low, number())
+        elif peek() == "in":
+            take()
+            take("(")
+            values = [number()]
+            while take(",", ")") == ",":
+                values.append(number())
+            found = among(values)
+        else:
+            found = Pred(operator(), number())
+        return ~found if negated else found
+
+    found = either()
+    if at != len(tokens):
+        raise ValueError(f"{tokens[at]!r} in {text!r} is not understood")
+    return found
+
+
 def normalise(op: str, c: float, lay: Layout) -> tuple[str, int | None]:
     """(operator, code), or ('all' or 'none', None) where digits or range decide alone."""
     if math.isnan(c):

@@ -270,14 +270,14 @@ def _measure(spark, sf, names, codecs=None, asked: tuple[str, ...] | None = None
 
         name = t["dataset"][0].as_py()
         v = t.sort_by([("row_id", "ascending"), ("v", "ascending")])["v"].to_numpy()
-        got = metrics.measure(v, t["p"][0].as_py(), codecs, least, asked, t["common"][0].as_py(), t["top"][0].as_py())
+        got = metrics.measure(v, t["p"][0].as_py(), codecs, least, asked, t["common"][0].as_py(), t["top"][0].as_py(), t["low"][0].as_py())
         got = pd.DataFrame([{"dataset": name} | r for r in got]).reindex(columns=cols)
         got["encoded_bytes"] = got["encoded_bytes"].astype("Int64")
         return pa.Table.from_pandas(got, preserve_index=False).cast(pa.schema([(c, k) for c, k in zip(cols, [pa.string(), pa.string(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()] + [pa.float64()] * len(_TIMED))]))
 
     def rows(n):
         df = view(spark, sf, n)
-        constants = df.groupBy("v").count().agg(F.max_by("v", F.struct("count", -F.col("v"))).alias("common"), F.max("v").alias("top"))
+        constants = df.groupBy("v").count().agg(F.max_by("v", F.struct("count", -F.col("v"))).alias("common"), F.max("v").alias("top"), F.min("v").alias("low"))
         return df.select(F.lit(n).alias("dataset"), F.lit(digits(n)).alias("p"), F.expr(f"row_id div {SPAN}").alias("seg"), "row_id", "v").crossJoin(F.broadcast(constants))  # one row
 
     got = union([rows(n) for n in names]).groupBy("dataset", "seg").applyInArrow(work, schema)
@@ -325,7 +325,15 @@ def w_ratio_codes(spark, sf):
 
 @query("w_encode_speed")
 def w_encode_speed(spark, sf):
-    return _measure(spark, sf, STAND_INS, ["plane", "fixed", "scaled", "padslice_bits", "gzip9", "snappy"], ("decode",)).select("dataset", "codec", "workable", "encode_mbs", "decode_mbs")
+    """Encoding and decoding speeds; ``plane`` observes the range of each segment, ``plane_given`` is told that of the column."""
+    rivals = ["plane", "fixed", "scaled", "scaled_delta", "padslice_bits", "padslice_scaled", "xor", "gzip9", "snappy", "dict"]
+    return _measure(spark, sf, STAND_INS, [*rivals, "plane_given"], ("decode",)).select("dataset", "codec", "workable", "encode_mbs", "decode_mbs")
+
+
+@query("w_ablation")
+def w_ablation(spark, sf):
+    """The plane codec without sparse planes, with one way of filtering alone, and with a given range."""
+    return _measure(spark, sf, STAND_INS, ["plane", "plane_no_sparse", "plane_dense", "plane_probe", "plane_given"])
 
 
 @query("w_query_speed")
@@ -496,8 +504,24 @@ def w_segment_trace(spark, sf):
 
 @query("w_density_sweep")
 def w_density_sweep(spark, sf):
-    rows, crossing = metrics.calibrate_density(1 << 18)
-    return spark.createDataFrame([(d, a, b, crossing) for d, a, b in rows], "density double, dense_s double, probe_s double, crossing double")
+    """Dense against probing evaluation of the second plane of the price column at rising densities, on every part of the column.
+
+    Seconds are the means of the parts; crossing is the density from which most parts find the dense way faster.
+    """
+    e = enc(spark, sf, "price")
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        for b in batches:
+            plane = b.column(0).to_numpy(zero_copy_only=False).astype(np.uint8)
+            if len(plane):
+                rows, crossing = metrics.calibrate_density(plane)
+                yield pa.RecordBatch.from_pylist([{"density": d, "dense_s": x / len(plane), "probe_s": y / len(plane), "crossing": crossing} for d, x, y in rows])
+
+    parts = e.df.select(e.names[1]).mapInArrow(run, "density double, dense_s double, probe_s double, crossing double")
+    return parts.groupBy("density").agg(F.avg("dense_s").alias("dense_s"), F.avg("probe_s").alias("probe_s"), F.median("crossing").alias("crossing"))
 
 
 # -- extremes and sums ---------------------------------------------------------------------------------------------------
