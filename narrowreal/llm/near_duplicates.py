@@ -7,9 +7,11 @@ meets in no table with probability 7e-5, of likeness 0.9 with 1e-7.
 
 Equal sets are one class from the start. Each class sends its keys (two integers and its size) to one shuffle; keys of one
 class go. No group of near copies is expanded into all its pairs: each class is first compared with its pivot, the class with the
-most company among those that share a bucket with it. What is linked is one component. Classes that their pivot's component does
-not hold then meet all classes of the same pivot, block against block inside a task; last, classes of different pivots that
-share a bucket and are still apart meet as pairs. Pairs in one component need no comparison, as the component is asked for.
+most company among those that share a bucket with it. What is linked is one component. In a few rounds, each class whose buckets hold
+other components meets one member of one of them, drawn by lot. Classes that their pivot's component still does not hold then
+meet all classes of the same pivot, block against block inside a task, which gives out no more links than join the
+components of the blocks; last, classes of different pivots that share a bucket and are still apart meet as pairs.
+Pairs in one component need no comparison, as the component is asked for.
 Every link is confirmed on the full sets (64-bit shingle hashes). Components come from alternating star contraction.
 
 Defined cases: null or empty text has an empty set and links with nothing; fewer words than ``size`` are one shingle; rows
@@ -27,10 +29,10 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from narrowreal.llm.common import cut
+from narrowreal.llm.common import cut, discard
 
 SIDE, ROWS = 10, 2
-BLOCK = 128
+BLOCK, ROUNDS = 128, 3
 EDGES = 1_000_000
 _M = np.uint64(0xFF51AFD7ED558CCD)
 
@@ -155,56 +157,105 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return common.where(f"100 * both >= {percent} * (total - both)").select("u", "v")
 
 
-def _block_links(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links between classes of one pivot that its own component does not hold yet.
+def _merged(labels: DataFrame, links: DataFrame, name: str) -> DataFrame:
+    """Labels (id, pivot, comp) after links between components."""
+    if links.isEmpty():
+        return labels
+    found = components(links).select(F.col("id").alias("comp"), F.col("comp").alias("low"))
+    return cut(labels.join(found, "comp", "left").select("id", "pivot", F.coalesce("low", "comp").alias("comp")), name)
+
+
+def _between(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """Links (u, v) between classes as links between their components, each once."""
+    of = lambda x: labels.select(F.col("id").alias(x), F.col("comp").alias(f"c{x}"))
+    both = pairs.join(of("u"), "u").join(of("v"), "v").where("cu <> cv")
+    return both.select(F.greatest("cu", "cv").alias("u"), F.least("cu", "cv").alias("v")).distinct()
+
+
+def _split_buckets(known: DataFrame, labels: DataFrame) -> DataFrame:
+    """(key, id, n, comp, pivot, c0, c1) of the buckets that hold more than one component; c0 and c1 are two of them."""
+    here = known.select("key", "id", "n").join(labels, "id")
+    mixed = here.groupBy("key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1")
+    return here.join(mixed, "key")
+
+
+def _round(known: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, turn: int) -> tuple[bool, DataFrame]:
+    """Each class whose buckets hold other components meets one member of one of them; returns whether there were any, and the labels."""
+    alive = cut(_split_buckets(known, labels), "split-buckets")
+    lot = F.xxhash64("id", F.lit(turn))
+    ends = alive.groupBy("key").agg(*(F.min_by(F.when(F.col("comp") == F.col(c), F.struct("id", "n")), F.when(F.col("comp") == F.col(c), lot)).alias(f"r{c}") for c in ("c0", "c1")))
+    other = F.when(F.col("comp") == F.col("c0"), F.col("rc1")).otherwise(F.col("rc0"))
+    met = alive.join(ends, "key").select("id", "n", other.alias("x")).select("id", "n", F.col("x.id").alias("v"), F.col("x.n").alias("m")).where(_fits("n", "m", percent))
+    one = met.groupBy("id").agg(F.min_by("v", F.xxhash64("v", F.lit(turn))).alias("v"))
+    pairs = one.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
+    links = cut(_between(_confirmed(pairs, sets, percent), labels), "round-links")
+    some, labels = not links.isEmpty(), _merged(labels, links, "labels")
+    discard(alive)
+    return some, labels
+
+
+def _block_links(labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between components, from classes of one pivot that its own component does not hold yet.
 
     Within a pivot's group, blocks of about BLOCK stragglers (not in the pivot's component) meet blocks of about BLOCK members;
-    a pair of blocks is one row, compared inside its task, and only links come out.
+    a pair of blocks is one row, compared inside its task, and no more links come out than join its components.
     """
-    home = placed.select(F.col("id").alias("pivot"), F.col("comp").alias("home"))
-    rows = placed.join(home, "pivot").withColumn("astray", F.col("comp") != F.col("home"))
+    home = labels.select(F.col("id").alias("pivot"), F.col("comp").alias("home"))
+    rows = labels.join(home, "pivot").withColumn("astray", F.col("comp") != F.col("home"))
     count = rows.groupBy("pivot").agg(F.count("*").alias("size"), F.count_if("astray").alias("lost")).where("lost > 0")
-    id_type = placed.schema["id"].dataType.simpleString()
+    id_type = labels.schema["id"].dataType.simpleString()
     full = rows.join(count, "pivot").join(sets, "id").select("pivot", "size", "lost", "astray", F.struct("id", "comp", "h").alias("x"))
 
     def blocks(df: DataFrame, total: str, name: str) -> DataFrame:
         number = F.pmod(F.xxhash64("x.id"), F.ceil(F.col(total) / BLOCK).cast("long")).alias("block")
-        return df.groupBy("pivot", number).agg(F.collect_list("x").alias(name)).drop("block")
+        return df.groupBy("pivot", number, F.ceil(F.col("size") / BLOCK).cast("long").alias("wide")).agg(F.collect_list("x").alias(name))
 
-    met = blocks(full.where("astray"), "lost", "xs").join(blocks(full, "size", "ys"), "pivot").select("xs", "ys")
+    # the pairs of one pivot's blocks are dealt to as many tasks as it has blocks
+    xs = blocks(full.where("astray"), "lost", "xs").select("pivot", "xs", F.explode(F.sequence(F.lit(0).cast("long"), F.col("wide") - 1)).alias("block"))
+    met = xs.join(blocks(full, "size", "ys").drop("wide"), ["pivot", "block"]).select("xs", "ys")
 
     def compare(batches):
         for b in batches:
             for xs, ys in zip(b.column("xs"), b.column("ys")):
-                us, vs = [], []
-                (xi, xc, xh), (yi, yc, yh) = (_columns(z.values) for z in (xs, ys))
-                # incidence matrices over the shingles of the smaller side
-                words = np.unique(np.concatenate(xh)) if xh else np.zeros(0, np.int64)
-                both = _incidence(xh, words) @ _incidence(yh, words).T
-                total = np.array([len(h) for h in xh])[:, None] + np.array([len(h) for h in yh])[None, :] - both
-                hit = (100 * both >= percent * total - 1e-6) & (xc[:, None] != yc[None, :])
-                for i, j in zip(*np.nonzero(hit)):
-                    us.append(max(xi[i], yi[j]))
-                    vs.append(min(xi[i], yi[j]))
-                if us:
-                    kind = xs.values.field("id").type
+                (xc, xh), (yc, yh) = (_columns(z.values) for z in (xs, ys))
+                links = _forest(xc, xh, yc, yh, percent)
+                if links:
+                    kind = xs.values.field("comp").type
+                    us, vs = zip(*links)
                     yield pa.RecordBatch.from_arrays([pa.array(us, kind), pa.array(vs, kind)], ["u", "v"])
 
     return met.mapInArrow(compare, f"u {id_type}, v {id_type}").distinct()
 
 
-def _columns(values) -> tuple[list, np.ndarray, list[np.ndarray]]:
+def _columns(values) -> tuple[list, list[np.ndarray]]:
     lists = values.field("h")
     flat, at = lists.values.to_numpy(), lists.offsets.to_numpy()
-    return values.field("id").to_pylist(), np.array(values.field("comp").to_pylist()), [flat[i:j] for i, j in zip(at[:-1], at[1:])]
-
-
-def _incidence(sets: list[np.ndarray], words: np.ndarray) -> np.ndarray:
-    out = np.zeros((len(sets), len(words)), np.float32)
-    for i, h in enumerate(sets):
-        at = np.minimum(np.searchsorted(words, h), max(0, len(words) - 1))
-        out[i, at[words[at] == h] if len(words) else at] = 1
-    return out
+    return values.field("comp").to_pylist(), [flat[i:j] for i, j in zip(at[:-1], at[1:])]
+
+
+def _forest(xc: list, xh: list[np.ndarray], yc: list, yh: list[np.ndarray], percent: int) -> list[tuple]:
+    """Links between the components of two blocks, each with the smallest it reaches. Memory is linear in the sets."""
+    root: dict = {}
+
+    def top(c):
+        while (r := root.get(c, c)) != c:
+            c = r
+        return c
+
+    words = np.concatenate(yh) if yh else np.zeros(0, np.int64)
+    owner = np.repeat(np.arange(len(yh)), [len(h) for h in yh])
+    order = np.argsort(words, kind="stable")
+    words, owner, sizes = words[order], owner[order], np.array([len(h) for h in yh])
+    for c, h in zip(xc, xh):
+        low, high = np.searchsorted(words, h, "left"), np.searchsorted(words, h, "right")
+        n = high - low
+        at = np.repeat(low - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum()) if len(n) else np.zeros(0, np.int64)
+        both = np.bincount(owner[at], minlength=len(yh))
+        for j in np.flatnonzero(100 * both >= percent * (len(h) + sizes - both)):
+            a, b = top(c), top(yc[j])
+            if a != b:
+                root[max(a, b)] = min(a, b)
+    return [(c, top(c)) for c in {*xc, *yc} if top(c) != c]
 
 
 def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
@@ -237,23 +288,22 @@ def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     pivots = cut(known.join(best, "key").groupBy("id").agg(F.max("l").alias("l"), F.first("n").alias("n")).select("id", "n", F.col("l.v").alias("pivot"), F.col("l.m").alias("m")), "pivots")
     pairs = pivots.where("id <> pivot").where(_fits("n", "m", percent)).select(F.greatest("id", "pivot").alias("u"), F.least("id", "pivot").alias("v")).distinct()
     links = cut(_confirmed(pairs, sets, percent), "pivot-links")
-    comp = components(links)
-    placed = cut(pivots.select("id", "n", "pivot").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")), "placed")
-    more = cut(_block_links(placed, sets, percent), "block-links")
-    if not more.isEmpty():
-        links = links.unionAll(more)
-        comp = components(links)
-    labels = cut(placed.select("id", "pivot").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")), "labels")
+    labels = pivots.select("id", "pivot").join(components(links), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
+    labels = cut(labels, "labels")
+    for turn in range(ROUNDS):
+        some, labels = _round(known, labels, sets, percent, turn)
+        if not some:
+            break
+    labels = _merged(labels, cut(_block_links(labels, sets, percent), "block-links"), "labels")
     # classes of different pivots that share a bucket and are still apart
-    here = known.select("key", "id", "n").join(labels, "id")
-    apart = here.groupBy("key").agg(F.min("pivot").alias("p0"), F.max("pivot").alias("p1"), F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("p0 <> p1 and c0 <> c1").select("key")
-    alive = cut(here.join(apart, "key", "left_semi"), "apart")
+    alive = cut(_split_buckets(known, labels).drop("c0", "c1"), "apart")
     other = alive.select("key", F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"), F.col("pivot").alias("q"))
     met = alive.join(other, "key").where("comp <> c and pivot <> q and id > v").where(_fits("n", "m", percent))
-    more = cut(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent), "last-links")
-    if not more.isEmpty():
-        comp = components(links.unionAll(more))
-    reached = classes.select("set_key", "id").join(comp, "id", "left").select("set_key", F.coalesce("comp", "id").alias("class"))
+    more = cut(_between(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent), labels), "last-links")
+    labels = _merged(labels, more, "labels")
+    # written first: the join below then has a plain shuffle on both sides, which Spark may split where one text has many copies
+    reached = cut(classes.join(labels, "id", "left").select("set_key", F.coalesce("comp", "id").alias("class")), "classes")
+    discard(sets, known, pivots, shared)
     found = signed.select("doc_id", "n", "set_key").join(reached, "set_key", "left")
     alone = (F.col("n") == 0) | F.col("doc_id").isNull()
     return found.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(alone, F.col("doc_id")).otherwise(F.coalesce("class", "doc_id")).alias("component_id"))
@@ -263,3 +313,17 @@ def keep_one(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with one document of each group: that of the smallest id. Rows without an id stay."""
     kept = find(docs, size, percent).where("doc_id = component_id").select("doc_id").distinct()
     return docs.join(kept, "doc_id", "left_semi").select(docs.columns).unionByName(docs.where("doc_id is null"))
+
+
+#: Exact all-pairs comparison with components, for two-word shingles and 80 %.
+SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT doc_id, CASE WHEN len(w) < 2 THEN w ELSE list_distinct([w[i] || ' ' || w[i + 1] for i in range(1, len(w))]) END AS h FROM d),
+x AS (SELECT doc_id, len(h) AS n, unnest(h) AS e FROM s),
+p AS (SELECT a.doc_id AS u, b.doc_id AS v FROM x a JOIN x b ON a.e = b.e AND a.doc_id < b.doc_id AND 100 * least(a.n, b.n) >= 80 * greatest(a.n, b.n)
+      GROUP BY a.doc_id, b.doc_id HAVING 100 * count(*) >= 80 * (any_value(a.n) + any_value(b.n) - count(*))),
+e AS (SELECT u, v FROM p UNION ALL SELECT v, u FROM p),
+r(doc_id, c) AS (SELECT doc_id, doc_id FROM d UNION SELECT e.v, r.c FROM r JOIN e ON e.u = r.doc_id),
+m AS (SELECT doc_id, min(c) AS component_id FROM r GROUP BY doc_id)
+SELECT s.doc_id, CAST(len(h) AS BIGINT) AS n_shingles, component_id, s.doc_id = component_id AS kept FROM s JOIN m ON s.doc_id = m.doc_id
+"""
