@@ -57,12 +57,13 @@ def speedup(times: dict[str, float], ours: str = "plane", among: list[str] | Non
 
 
 def radar(results: dict[str, dict[str, dict[str, float]]]) -> dict[str, dict[str, float]]:
-    """results[dimension][codec][dataset], larger is better: each dimension to 1..10, mean over workable data sets."""
+    """results[dimension][codec][dataset], larger is better: the results of a dimension are scaled to 1..10 together, then averaged over the data sets that a codec works on."""
     out: dict[str, dict[str, float]] = {}
     for dimension, by_codec in results.items():
-        means = {c: float(np.mean(list(x.values()))) if x else 0.0 for c, x in by_codec.items()}
-        low, high = min(means.values()), max(means.values())
-        out[dimension] = {c: 1 + 9 * (m - low) / (high - low) if high > low else 10.0 for c, m in means.items()}
+        every = [x for by in by_codec.values() for x in by.values()] or [0.0]
+        low, high = min(every), max(every)
+        scaled = lambda x: 1 + 9 * (x - low) / (high - low) if high > low else 10.0  # noqa: B023, E731
+        out[dimension] = {c: float(np.mean([scaled(x) for x in by.values()])) if by else 1.0 for c, by in by_codec.items()}
     return out
 
 

@@ -302,11 +302,11 @@ class Plane(Codec):
     name = "plane"
     in_place = True
 
-    def __init__(self, lo: float | None = None, hi: float | None = None, sparse: bool = True, strategy: str = "adaptive"):
-        self.lo, self.hi, self.sparse, self.strategy = lo, hi, sparse, strategy
+    def __init__(self, lo: float | None = None, hi: float | None = None, threshold: float = 0.9, strategy: str = "adaptive"):
+        self.lo, self.hi, self.threshold, self.strategy = lo, hi, threshold, strategy
 
     def encode(self, v, p):
-        row = seg.encode(v, ColumnSpec(p, self.lo, self.hi), threshold=0.9 if self.sparse else 2.0)
+        row = seg.encode(v, ColumnSpec(p, self.lo, self.hi), threshold=self.threshold)
         return b"".join(x["bitmap"] + x["payload"] + (b"\0" if x["kind"] == "sparse" else b"") for x in row["planes"]), {"n": len(v), "p": p, "row": row}
 
     def decode(self, data, meta):
@@ -345,7 +345,8 @@ CODECS: dict[str, Codec] = {
 #: Variants of the plane codec for ablations, made from the range of the whole column.
 VARIANTS = {
     "plane_given": lambda low, high: Plane(low, high),
-    "plane_no_sparse": lambda low, high: Plane(sparse=False),
+    "plane_no_sparse": lambda low, high: Plane(threshold=2.0),
+    "plane_sparse": lambda low, high: Plane(threshold=0.5),  # from a bare majority on
     "plane_dense": lambda low, high: Plane(strategy="dense"),
     "plane_probe": lambda low, high: Plane(strategy="probe"),
 }

@@ -278,20 +278,24 @@ class Segment:
                     pending = np.zeros(self.n, bool)
                     pending[rows] = True
                     rows = None
-                out = mask(p["bitmap"], self.n)
                 examined = p["n_outliers"]
-                data = np.frombuffer(p["payload"], np.uint8)
-                at = np.flatnonzero(out)
-                passes = lambda x: x > c if op in (">", ">=") else x < c
-                if op in (">", ">=", "<", "<="):
-                    if passes(p["frequent"]):
-                        matched |= pending & ~out
+                data, frequent = np.frombuffer(p["payload"], np.uint8), p["frequent"]
+                passes = lambda x: x > c if op in (">", ">=") else x < c  # noqa: E731, B023
+                ranged = op in (">", ">=", "<", "<=")
+                at = sparse.positions(p["bitmap"]) if ranged or frequent != c else None
+                rest = ~mask(p["bitmap"], self.n) if frequent == c or ranged and passes(frequent) else None  # rows of the frequent byte
+                if ranged:
+                    if passes(frequent):
+                        matched |= rest if count == self.n else pending & rest
                     hit = at[passes(data)]
                     matched[hit[pending[hit]]] = True
-                equal = np.zeros(self.n, bool) if p["frequent"] != c else ~out
-                equal[at] = data == c
-                pending = pending & equal
-                count = int(np.count_nonzero(pending))
+                if frequent == c:
+                    pending = rest if count == self.n else pending & rest
+                    count = int(np.count_nonzero(pending))
+                else:  # a few outliers at most are left: they are probed from here on
+                    hit = at[data == c]
+                    rows = hit[pending[hit]]
+                    count = len(rows)
             elif how == "dense":
                 if rows is not None:
                     pending = np.zeros(self.n, bool)
@@ -332,6 +336,16 @@ class Segment:
             return None, out
         code = 0
         for i, s in enumerate(self.lay.shifts):
+            p = self.row["planes"][i]
+            if rows is None and p["kind"] == "sparse":
+                data = np.frombuffer(p["payload"], np.uint8)
+                best = int(data.max() if kind == "max" else data.min()) if len(data) else p["frequent"]
+                if len(data) < self.n and (p["frequent"] >= best if kind == "max" else p["frequent"] <= best):
+                    best, rows = p["frequent"], np.flatnonzero(~mask(p["bitmap"], self.n))
+                else:
+                    rows = sparse.positions(p["bitmap"])[data == best]
+                code += best << s
+                continue
             if rows is None:
                 x = self.plane(i)
                 best = int(x.max() if kind == "max" else x.min())

@@ -57,7 +57,15 @@ def encode(plane: np.ndarray, frequent: int) -> tuple[bytes, bytes]:
     return np.packbits(out).tobytes(), plane[out].astype(np.uint8).tobytes()
 
 
+def positions(bitmap: bytes) -> np.ndarray:
+    """Rows of the outliers: only the bytes of the bitmap that hold any are taken apart."""
+    raw = np.frombuffer(bitmap, np.uint8)
+    some = np.flatnonzero(raw)
+    byte, bit = np.nonzero(np.unpackbits(raw[some]).reshape(-1, 8))
+    return some[byte] * 8 + bit
+
+
 def decode(n: int, frequent: int, bitmap: bytes, payload: bytes) -> np.ndarray:
     plane = np.full(n, frequent, np.uint8)
-    plane[np.unpackbits(np.frombuffer(bitmap, np.uint8), count=n).astype(bool)] = np.frombuffer(payload, np.uint8)
+    plane[positions(bitmap)] = np.frombuffer(payload, np.uint8)
     return plane

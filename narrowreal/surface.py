@@ -313,16 +313,24 @@ def r_max_by(spark, sf):
     return e.df.groupBy("user_id").agg(F.max_by("event_id", F.struct(*e.names, "event_id")).alias("event_id"))
 
 
-@query("r_approx_distinct")
+@query("r_approx_distinct", f"SELECT count(DISTINCT CAST(floor(l_extendedprice * CAST(256 AS DOUBLE)) AS BIGINT)) AS exact, true AS near FROM lineitem")
 def r_approx_distinct(spark, sf):
+    """The sketch's count of distinct codes against the exact one: within five standard errors."""
     e = enc(spark, sf, "lineitem", "l_extendedprice", 2)
-    return e.df.agg(F.approx_count_distinct(e.code(), 0.02).alias("about"), F.countDistinct(*e.names).alias("exact"))
+    got = e.df.agg(F.approx_count_distinct(e.code(), 0.02).alias("about"), F.countDistinct(*e.names).alias("exact"))
+    return got.select("exact", (F.abs(F.col("about") - F.col("exact")) <= 0.1 * F.col("exact")).alias("near"))
 
 
-@query("r_approx_percentile")
+@query("r_approx_percentile", "SELECT CAST(q AS DOUBLE) AS q, true AS near FROM (VALUES (0.25), (0.5), (0.75)) t(q)")
 def r_approx_percentile(spark, sf):
-    e = enc(spark, sf, "lineitem", "l_extendedprice", 2)
-    return e.df.agg(F.percentile_approx(e.code(), [0.25, 0.5, 0.75], 10_000).alias("codes"))
+    """Approximate percentiles of the codes: their true ranks are within a thousandth of what was asked for."""
+    e, asked = enc(spark, sf, "lineitem", "l_extendedprice", 2), [0.25, 0.5, 0.75]
+    found = F.broadcast(e.df.agg(F.percentile_approx(e.code(), asked, 10_000).alias("found")))  # one row
+    at = lambda i: F.col("found")[i]
+    counts = [F.count_if(F.col("c") < at(i)).alias(f"below{i}") for i in range(3)] + [F.count_if(F.col("c") <= at(i)).alias(f"upto{i}") for i in range(3)]
+    ranks = e.df.select(e.code().alias("c")).crossJoin(found).agg(F.count("*").alias("n"), *counts)
+    near = lambda i, q: (F.col(f"below{i}") <= (q + 0.001) * F.col("n")) & (F.col(f"upto{i}") >= (q - 0.001) * F.col("n"))
+    return ranks.select(F.inline(F.array(*(F.struct(F.lit(q).alias("q"), near(i, q).alias("near")) for i, q in enumerate(asked)))))
 
 
 @query("r_percentile_planes", "SELECT q, v FROM (SELECT unnest([0.25, 0.5, 0.9]) AS q, unnest(quantile_disc(l_extendedprice, [0.25, 0.5, 0.9])) AS v FROM lineitem)")
@@ -500,7 +508,10 @@ def r_stream_dedup(spark, sf):
     return e.on(ingest.finish(got)).decode().select("user_id", "event_type", "value")
 
 
-@query("r_stream_late")
+_TUMBLING = f"SELECT time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') AS start, event_type, count(*) AS n, sum({_CODE})::BIGINT AS code_sum FROM events GROUP BY 1, 2"
+
+
+@query("r_stream_late", f"SELECT * FROM ({_TUMBLING}) WHERE start + INTERVAL 6 HOUR <= (SELECT max(ts) - INTERVAL 10 MINUTE FROM events)")
 def r_stream_late(spark, sf):
     """Windows closed by the watermark in append mode: a subset of the batch windows, each whole."""
     return _clock(ingest.finish(_windowed(_stream(spark, sf).df)))

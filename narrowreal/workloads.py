@@ -206,6 +206,17 @@ _SPARSE_SIZE = (
 )
 
 
+@query("w_sparse_factor")
+def w_sparse_factor(spark, sf):
+    """Size and speed of planes kept sparse from a bare majority on, over dense ones, at each share of outliers: where the threshold comes from."""
+    both = _measure(spark, sf, tuple(_SWEEP), ["plane_sparse", "plane_no_sparse"], ("eq_low", "gt_low", "eq_high", "max", "sum"))
+    pick = lambda codec: both.where(F.col("codec") == codec)
+    a, b = pick("plane_sparse").alias("a"), pick("plane_no_sparse").alias("b")
+    share = (F.lit(100) - F.regexp_extract("a.dataset", "[0-9]+", 0).cast("int")) / 100
+    gains = [(F.col(f"a.{x}_mbs") / F.col(f"b.{x}_mbs")).alias(f"{x}_gain") for x in ("eq_low", "gt_low", "eq_high", "max", "sum")]
+    return a.join(b, "dataset").select(share.alias("frequent_share"), F.col("a.encoded_bytes").alias("sparse_bytes"), F.col("b.encoded_bytes").alias("dense_bytes"), *gains)
+
+
 @query("w_sparse_size", _SPARSE_SIZE)
 def w_sparse_size(spark, sf):
     got = share_of(enc(spark, sf, "d_spike"), "d_spike")
@@ -591,6 +602,26 @@ def w_sum_by_key(spark, sf):
     return e.sums(["l_returnflag", "l_linestatus"]).select("l_returnflag", "l_linestatus", "n", "low")
 
 
+@query("w_sum_by_type", f"SELECT event_type, count(*) AS n, CAST(sum(CAST(floor(value * {scale(2)}) AS BIGINT)) AS DECIMAL(38,0)) AS low FROM events GROUP BY event_type")
+def w_sum_by_type(spark, sf):
+    return table_column(spark, sf, "events", ["event_type"], "value").sums(["event_type"]).select("event_type", "n", "low")
+
+
+@query("w_approx_min", f"SELECT CAST(j AS INTEGER) AS planes, base AS low, base + (1 << greatest(w - 8 * j, 0)) AS high FROM (SELECT any_value(base) AS base, any_value(w) AS w FROM ({coded('price')})), range(1, 9) t(j) WHERE 8 * (j - 1) < w")
+def w_approx_min(spark, sf):
+    e = enc(spark, sf, "price")
+    return union([e.approx_extreme("min", j).select(F.lit(j).alias("planes"), "low", "high") for j in range(1, e.lay.k + 1)])
+
+
+@query("w_having_brackets", "SELECT user_id, avg(value) > 21 AS above FROM events GROUP BY user_id HAVING abs(avg(value) - 21) > 0.01")
+def w_having_brackets(spark, sf):
+    """Verdicts on an average from all planes' brackets, for the keys that they decide."""
+    e = table_column(spark, sf, "events", ["user_id"], "value")
+    got = e.having_avg_brackets(["user_id"], 21.0).where(F.col("planes") == e.lay.k)
+    exact = spark.read.parquet(f"{sf}/events.parquet").groupBy("user_id").agg(F.avg("value").alias("a")).where(F.abs(F.col("a") - 21) > 0.01)
+    return got.join(exact, "user_id", "left_semi").select("user_id", (F.col("verdict") == "above").alias("above"))
+
+
 _PREFIX = lambda n: (
     f"SELECT '{n}' AS dataset, CAST(j AS INTEGER) AS planes, count(*) AS n, CAST(sum(((code >> greatest(w - 8 * j, 0)) << greatest(w - 8 * j, 0)) + base) AS DECIMAL(38,0)) AS low, "
     f"CAST(sum(((code >> greatest(w - 8 * j, 0)) << greatest(w - 8 * j, 0)) + base + (1 << greatest(w - 8 * j, 0))) AS DECIMAL(38,0)) AS high FROM ({coded(n)}), range(1, 9) t(j) WHERE 8 * (j - 1) < w GROUP BY j"

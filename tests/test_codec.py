@@ -221,6 +221,8 @@ def test_measures():
     assert metrics.io_ops("radix", 25, 10) == (2, 2) and metrics.io_ops("planes", 25, 10) == (3, 1)
     scores = metrics.radar({"x": {"a": {"d": 1.0}, "b": {"d": 3.0}, "c": {"d": 2.0}}})["x"]
     assert scores == {"a": 1.0, "b": 10.0, "c": 5.5}
+    two = metrics.radar({"x": {"a": {"d": 1.0, "e": 3.0}, "b": {"e": 2.0}}})["x"]  # scaled before averaging
+    assert two == {"a": 5.5, "b": 5.5}
 
 
 def test_pruning_beyond_any_fixed_range(spark):
