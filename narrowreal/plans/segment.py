@@ -38,16 +38,21 @@ def codes_of(values: np.ndarray, f: int) -> np.ndarray:
     return np.floor(values * float(1 << f)).astype(np.int64)
 
 
-def extracted(values: np.ndarray, f: int, low: float, high: float) -> np.ndarray:
-    """Codes of values from low to high: a constant mask and shift of the doubles' bits where all share one exponent.
+def extracted(values: np.ndarray, f: int, low: float, high: float, base: int = 0, kind=np.int64) -> np.ndarray:
+    """Codes above ``base`` of values from low to high: a constant mask and shift of the doubles' bits where all share one exponent.
 
     Else the product with a power of two, which is exact, does the shift by each value's exponent in one instruction;
     ``codes_by_mantissa`` gives the same by hand.
     """
     exponent = math.frexp(low)[1]
     if low > 0 and exponent == math.frexp(high)[1] and 0 <= 53 - exponent - f < 63:
-        return codes_by_mask(values, f, exponent - 1)
-    return codes_of(values, f)
+        return (codes_by_mask(values, f, exponent - 1) - base).astype(kind, copy=False)
+    x = values * float(1 << f)
+    np.floor(x, out=x)
+    if abs(base) < 1 << 52 and max(abs(low), abs(high)) * 2**f < 1 << 52:
+        x -= base  # whole numbers: exact
+        return x.astype(kind)
+    return (x.astype(np.int64) - base).astype(kind, copy=False)
 
 
 def codes_by_mantissa(values: np.ndarray, f: int) -> np.ndarray:
@@ -75,21 +80,21 @@ def encode(values: np.ndarray, spec: ColumnSpec, seg_id: int = 0, first_row: int
     least, most = (float(seen.min()), float(seen.max())) if len(seen) else (0.0, 0.0)
     if not (math.isfinite(least) and math.isfinite(most)):
         raise ValueError("a value is not bounded")
-    own = extracted(seen, f, least, most)
     low, high = math.floor(least * 2**f), math.floor(most * 2**f)  # codes keep the order of values
     lo = low if spec.lo is None else math.floor(spec.lo * 2**f)
     hi = high if spec.hi is None else math.floor(spec.hi * 2**f)
-    if len(own) and (low < lo or high > hi):
+    if len(seen) and (low < lo or high > hi):
         raise ValueError("a value is outside the declared range")
     base = (lo >> f) << f if spec.base == "int" else lo
     width = (((hi >> f) - (lo >> f)).bit_length() + f) if spec.base == "int" else (hi - base).bit_length()
-    if whole:
-        code = own - base
-    else:
-        code = np.zeros(n, np.int64)
-        code[valid] = own - base
+    kind = np.int32 if width <= 31 else np.int64
+    own = extracted(seen, f, least, most, base, kind)
+    code = own
+    if not whole:
+        code = np.zeros(n, kind)
+        code[valid] = own
     planes, rest = [], width % 8
-    aligned = np.ascontiguousarray(code >> rest if rest else code, "<i8").view(np.uint8).reshape(n, 8)  # whole bytes, the last one first
+    aligned = np.ascontiguousarray(code >> rest if rest else code).view(np.uint8).reshape(n, code.itemsize)  # whole bytes, the last one first
     for i in range(-(-width // 8)):
         w = 8 if i < width // 8 else rest
         plane = np.ascontiguousarray(aligned[:, width // 8 - 1 - i]) if w == 8 else (code & ((1 << rest) - 1)).astype(np.uint8)
@@ -123,17 +128,20 @@ def flat(row: dict) -> dict:
 
 
 def pack(values: np.ndarray, w: int) -> bytes:
-    """Values of w bits, one after the other: eight of up to 8 bits fill w whole bytes."""
-    if w <= 8:
-        n = len(values)
-        v = np.zeros((-(-n // 8), 8), np.uint64)
-        v.ravel()[:n] = values
-        word = np.zeros(len(v), np.uint64)
-        for k in range(8):
-            word = (word << np.uint64(w)) | v[:, k]
-        word <<= np.uint64(64 - 8 * w)
-        return word.astype(">u8").view(np.uint8).reshape(-1, 8)[:, :w].tobytes()[: -(-n * w // 8)]
-    return np.packbits((values[:, None] >> np.arange(w - 1, -1, -1)) & 1).tobytes()
+    """Values of w bits, one after the other: groups of eight fill w whole bytes."""
+    if w == 1:
+        return np.packbits(values.astype(np.uint8, copy=False)).tobytes()
+    if w > 56:
+        return np.packbits((values[:, None] >> np.arange(w - 1, -1, -1)) & 1).tobytes()
+    n, kind = len(values), np.uint16 if w <= 8 else np.uint64
+    v, out = np.zeros((-(-n // 8), 8), kind), np.zeros((-(-n // 8), w), np.uint8)
+    v.ravel()[:n] = values
+    for k in range(8):
+        end, column = (k + 1) * w, np.ascontiguousarray(v[:, k])
+        for byte in range(k * w // 8, -(-end // 8)):
+            below = end - 8 * (byte + 1)  # bits of the value under this byte
+            out[:, byte] |= (column >> kind(below) if below >= 0 else column << kind(-below)).astype(np.uint8)
+    return out.tobytes()[: -(-n * w // 8)]
 
 
 def byte_sum(x: np.ndarray) -> int:
@@ -146,8 +154,12 @@ def byte_sum(x: np.ndarray) -> int:
 
 
 def unpack(data: bytes, n: int, w: int) -> np.ndarray:
-    if not w:
+    if not w or not n:
         return np.zeros(n, np.int64)
+    if w <= 56:  # eight bytes from each value's first one on
+        raw = np.frombuffer(data + bytes(8), np.uint8)
+        words, at = np.ndarray(len(raw) - 7, ">u8", raw, strides=(1,)), np.arange(n, dtype=np.int64) * w
+        return ((words[at >> 3].astype(np.uint64) >> (64 - w - (at & 7)).astype(np.uint64)) & np.uint64((1 << w) - 1)).astype(np.int64)
     b = np.unpackbits(np.frombuffer(data, np.uint8), count=n * w).reshape(n, w)
     return b.astype(np.int64) @ (1 << np.arange(w - 1, -1, -1, dtype=np.int64))
 
