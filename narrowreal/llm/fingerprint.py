@@ -2,8 +2,9 @@
 
 Only DataFrame and SQL functions. Every five-word shingle is hashed once; its top bits name one of ``BINS`` bins and the
 smallest hash stays in each. One sentinel a bin is sorted in with the hashes, so the first value of each run of the sorted
-array gives all bins in order, full or empty. An empty bin takes the value of the first full bin on its own pseudo-random
-walk over all bins (the walk depends on the bin alone, so two documents fill alike). The low ``BITS`` bits of
+array gives all bins in order, full or empty. An empty bin asks bins that independent hashes of (bin, attempt) name and takes the
+value of the first full one (the hashes depend on nothing else, so two documents fill alike); where hundreds of attempts fail, that of
+the next full bin. The low ``BITS`` bits of
 the bins make the fingerprint; the share of equal values has the expected chance matches taken out:
 (share - 2^-BITS) / (1 - 2^-BITS), not below 0.
 
@@ -48,10 +49,10 @@ def with_fingerprint(df: DataFrame, text: str, name: str) -> DataFrame:
     sentinels = f"transform(sequence(0, {BINS - 1}), b -> shiftleft(cast(b as bigint), {_BIN_SHIFT}) | {_LOW})"
     df = df.withColumn(s, F.expr(f"sort_array(concat({v}, {sentinels}))"))
     df = df.withColumn(d, F.expr(f"filter({s}, (x, i) -> i = 0 or shiftright(x, {_BIN_SHIFT}) <> shiftright({s}[i - 1], {_BIN_SHIFT}))"))
-    walk = f"cast((b * 89 + 37 + t * (2 * ((b * 53 + 11) % {BINS // 2}) + 1)) % {BINS} as int)"
-    found = lambda tries: f"get(filter(transform(sequence(0, {tries - 1}), t -> {d}[{walk}]), y -> y & {_LOW} <> {_LOW}), 0)"
+    found = lambda tries, at=f"cast(pmod(xxhash64(b, t), {BINS}) as int)": f"get(filter(transform(sequence(0, {tries - 1}), t -> {d}[{at}]), y -> y & {_LOW} <> {_LOW}), 0)"
+    after = f"(b + t) % {BINS}"
     low = lambda x: f"cast({x} & {(1 << BITS) - 1} as smallint)"
-    dense = f"transform({d}, (x, b) -> case when x & {_LOW} <> {_LOW} then {low('x')} else {low(f'coalesce({found(12)}, {found(BINS)})')} end)"
+    dense = f"transform({d}, (x, b) -> case when x & {_LOW} <> {_LOW} then {low('x')} else {low(f'coalesce({found(12)}, {found(3 * BINS)}, {found(BINS, after)})')} end)"
     return df.withColumn(name, F.expr(f"case when size({w}) = 0 then cast(array() as array<smallint>) else {dense} end")).drop(w, h, v, s, d)
 
 
