@@ -56,19 +56,20 @@ def free_shuffles(spark: SparkSession) -> None:
 
 
 def held_out(doc_id: Column) -> Column:
-    """True for the fold whose labels are never learned from: crc32 of the id's text, modulo 5, is 0."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0
+    """True for the fold whose labels are never learned from: crc32 of the id's text, modulo 5, is 0. A null id counts as held out."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(True))
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, label: str, per_class: tuple[int, int]) -> DataFrame:
     """At most ``per_class`` labelled rows (label 0, label 1) outside the held-out fold, picked by a hash of the id.
 
     The bound is a parameter of the classifier, so the rows can be collected at any scale. Null ids, texts
-    or labels take no part.
+    or labels take no part; of rows with one doc_id the least text does.
     """
     usable = labels.select("doc_id", F.col(label).cast("int").alias("y")).where(
         F.col("doc_id").isNotNull() & F.col("y").isin(0, 1) & ~held_out(F.col("doc_id"))
     )
     order = [F.xxhash64("doc_id"), F.col("doc_id")]
     picked = usable.where("y = 0").orderBy(*order).limit(per_class[0]).unionAll(usable.where("y = 1").orderBy(*order).limit(per_class[1]))
-    return docs.select("doc_id", "text").where("text is not null").join(F.broadcast(picked), "doc_id").select("doc_id", "text", "y")
+    met = docs.select("doc_id", "text").where("text is not null").join(F.broadcast(picked), "doc_id")
+    return met.groupBy("doc_id", "y").agg(F.min("text").alias("text")).select("doc_id", "text", "y")
