@@ -9,8 +9,9 @@ Texts with a fingerprint in common with the benchmark are the candidates; there
 in full, word by word, and the words inside any occurrence are counted once. Equal texts are examined once: hits are
 kept by a digest of the text and joined back, so many copies of one document cost no more than one.
 
-The benchmark is broadcast only while its characters are fewer than ``broadcast_chars``; beyond that Spark
-shuffles both sides by fingerprint.
+The benchmark is broadcast only while its windows, written out, have no more than ``broadcast_bytes``; beyond that Spark
+shuffles both sides by fingerprint. Digests of candidate texts and the hits are written first and broadcast while they are no more than
+``broadcast_rows``; beyond that both sides of the join are plain shuffles, which Spark may split where a text has many copies.
 
 Defined cases: null or empty texts have no words; a text of no words is not contaminated; items without words
 or with null id match nothing or name no item; repeated rows get equal results; extra columns are ignored.
@@ -23,6 +24,8 @@ from string import ascii_lowercase, ascii_uppercase
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from narrowreal.llm.common import cut
+
 # explode_outer throughout: for explode, Spark adds a filter on the array and pushes it below the projections that
 # build the array, so that lambdas would compute their inputs again for each element.
 WINDOW, GRAM = 13, 6
@@ -60,16 +63,17 @@ def windows(df: DataFrame, lengths: list[int], own: bool) -> DataFrame:
     return df.select(*[c for c in df.columns if c != "w"], F.explode_outer(F.expr(f"concat({lists})")).alias("x")).select("*", "x.*").drop("x").where("pos is not null")
 
 
-def hits(docs: DataFrame, benchmark: DataFrame, broadcast_chars: int = 64_000_000) -> DataFrame:
+def hits(docs: DataFrame, benchmark: DataFrame, broadcast_bytes: int = 64_000_000, broadcast_rows: int = 500_000) -> DataFrame:
     """(doc columns, key, n_words, n_hit, items): for every row of ``docs``."""
     items = benchmark.select("item_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("w", words(F.col("text"), exact=True)).where("size(w) > 0")
-    about = items.agg(F.sum(F.length("text")).alias("chars"), F.collect_set(F.least(F.size("w"), F.lit(WINDOW))).alias("lengths")).first()
+    about = items.agg(F.sum(F.octet_length("text").cast("long") * F.least(F.size("w"), F.lit(WINDOW))).alias("bytes"), F.collect_set(F.least(F.size("w"), F.lit(WINDOW))).alias("lengths")).first()
     lengths = sorted(about.lengths or [])  # at most WINDOW values
     short = [n for n in lengths if n < WINDOW]
-    held = F.broadcast if (about.chars or 0) <= broadcast_chars else (lambda x: x)
+    held = F.broadcast if (about.bytes or 0) <= broadcast_bytes else (lambda x: x)
+    few = lambda df, weight: F.broadcast(df) if (df.agg(F.sum(weight)).first()[0] or 0) <= broadcast_rows else df
     marks = with_fingerprints(items.select("text"), "text", short).select(F.explode_outer("fps").alias("fp")).distinct()
     runs = windows(items.select("item_id", "w"), lengths or [WINDOW], own=True).select("item_id", "n", "run", F.xxhash64("run").alias("h")).distinct()
-    base = docs.withColumn("__text", F.coalesce("text", F.lit(""))).withColumn("__key", F.md5(F.col("__text").cast("binary")))
+    base = docs.withColumn("__text", F.coalesce("text", F.lit(""))).withColumn("__key", F.unhex(F.md5(F.col("__text").cast("binary"))))
     keys = (
         with_fingerprints(base.select("__key", "__text"), "__text", short)
         .select("__key", F.explode_outer("fps").alias("fp"))
@@ -77,6 +81,7 @@ def hits(docs: DataFrame, benchmark: DataFrame, broadcast_chars: int = 64_000_00
         .select("__key")
         .distinct()
     )
+    keys = few(cut(keys, "candidates"), F.lit(1))
     suspects = base.select("__key", "__text").join(keys, "__key", "left_semi").dropDuplicates(["__key"])
     found = (
         windows(suspects.select("__key", words(F.col("__text"), exact=True).alias("w")), lengths or [WINDOW], own=False)
@@ -86,6 +91,7 @@ def hits(docs: DataFrame, benchmark: DataFrame, broadcast_chars: int = 64_000_00
         .agg(F.collect_set(F.struct("pos", "n")).alias("spans"), F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"))
         .select("__key", F.expr("size(array_distinct(flatten(transform(spans, s -> sequence(s.pos, s.pos + s.n - 1)))))").cast("long").alias("n_hit"), "items")
     )
+    found = few(cut(found, "hits"), F.size("items"))
     counted = base.withColumn("n_words", F.size(words(F.col("__text"), exact=False)).cast("long")).drop("__text")
     return counted.join(found, "__key", "left").withColumns(
         {"n_hit": F.coalesce("n_hit", F.lit(0).cast("long")), "items": F.coalesce("items", F.expr("cast(array() as array<string>)"))}
