@@ -169,15 +169,21 @@ def unpack_bytes(data: bytes, n: int, w: int) -> np.ndarray:
     raw = np.frombuffer(data, np.uint8)
     if w == 1:
         return np.unpackbits(raw, count=n)
+    if w in (2, 4):  # whole values in each byte
+        out = np.empty((len(raw), 8 // w), np.uint8)
+        for k in range(8 // w):
+            out[:, k] = (raw >> np.uint8(8 - w * (k + 1))) & np.uint8((1 << w) - 1)
+        return out.ravel()[:n]
     groups = -(-n // 8)
-    b = np.zeros((groups, w + 1), np.uint16)
     full = np.zeros(groups * w, np.uint8)
     full[: len(raw)] = raw
-    b[:, :w] = full.reshape(groups, w)
-    out = np.empty((groups, 8), np.uint8)
+    columns = np.ascontiguousarray(full.reshape(groups, w).T)
+    out, most = np.empty((groups, 8), np.uint8), np.uint8((1 << w) - 1)
     for k in range(8):
         byte, bit = divmod(k * w, 8)
-        out[:, k] = (((b[:, byte] << 8) | b[:, byte + 1]) >> (16 - w - bit)) & ((1 << w) - 1)
+        over = bit + w - 8  # bits that lie in the next byte
+        x = columns[byte] >> np.uint8(max(0, -over)) if over <= 0 else (columns[byte] << np.uint8(over)) | (columns[byte + 1] >> np.uint8(8 - over))
+        out[:, k] = x & most
     return out.ravel()[:n]
 
 
