@@ -52,6 +52,7 @@ def discard(*tables: DataFrame) -> None:
 def free_shuffles(spark: SparkSession) -> None:
     """Let Spark's cleaner find the plans of ended jobs now, so that their shuffle files go before the next large shuffle."""
     gc.collect()
+    spark.range(1).count()  # Spark holds the plan of the last job until another one has run
     spark._jvm.System.gc()
 
 
