@@ -179,9 +179,8 @@ def _split_buckets(known: DataFrame, labels: DataFrame) -> DataFrame:
     return here.join(mixed, "key")
 
 
-def _round(known: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, turn: int) -> tuple[bool, DataFrame]:
-    """Each class whose buckets hold other components meets one member of one of them; returns whether there were any, and the labels."""
-    alive = cut(_split_buckets(known, labels), "split-buckets")
+def _round(alive: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, turn: int) -> DataFrame:
+    """The labels after each class whose buckets hold other components has met one member of one of them."""
     lot = F.xxhash64("id", F.lit(turn))
     ends = alive.groupBy("key").agg(*(F.min_by(F.when(F.col("comp") == F.col(c), F.struct("id", "n")), F.when(F.col("comp") == F.col(c), lot)).alias(f"r{c}") for c in ("c0", "c1")))
     other = F.when(F.col("comp") == F.col("c0"), F.col("rc1")).otherwise(F.col("rc0"))
@@ -189,9 +188,7 @@ def _round(known: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, t
     one = met.groupBy("id").agg(F.min_by("v", F.xxhash64("v", F.lit(turn))).alias("v"))
     pairs = one.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
     links = cut(_between(_confirmed(pairs, sets, percent), labels), "round-links")
-    some, labels = not links.isEmpty(), _merged(labels, links, "labels")
-    discard(alive)
-    return some, labels
+    return _merged(labels, links, "labels")
 
 
 def _block_links(labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -290,17 +287,20 @@ def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     links = cut(_confirmed(pairs, sets, percent), "pivot-links")
     labels = pivots.select("id", "pivot").join(components(links), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
     labels = cut(labels, "labels")
-    for turn in range(ROUNDS):
-        some, labels = _round(known, labels, sets, percent, turn)
-        if not some:
+    for turn in range(ROUNDS + 2):
+        alive = cut(_split_buckets(known, labels), "split-buckets")
+        if alive.isEmpty():  # every bucket is in one component
             break
-    labels = _merged(labels, cut(_block_links(labels, sets, percent), "block-links"), "labels")
-    # classes of different pivots that share a bucket and are still apart
-    alive = cut(_split_buckets(known, labels).drop("c0", "c1"), "apart")
-    other = alive.select("key", F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"), F.col("pivot").alias("q"))
-    met = alive.join(other, "key").where("comp <> c and pivot <> q and id > v").where(_fits("n", "m", percent))
-    more = cut(_between(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent), labels), "last-links")
-    labels = _merged(labels, more, "labels")
+        if turn < ROUNDS:
+            labels = _round(alive, labels, sets, percent, turn)
+        elif turn == ROUNDS:
+            labels = _merged(labels, cut(_block_links(labels, sets, percent), "block-links"), "labels")
+        else:  # classes of different pivots that share a bucket and are still apart
+            other = alive.select("key", F.col("id").alias("v"), F.col("n").alias("m"), F.col("comp").alias("c"), F.col("pivot").alias("q"))
+            met = alive.join(other, "key").where("comp <> c and pivot <> q and id > v").where(_fits("n", "m", percent))
+            more = cut(_between(_confirmed(met.select(F.col("id").alias("u"), "v").distinct(), sets, percent), labels), "last-links")
+            labels = _merged(labels, more, "labels")
+        discard(alive)
     # written first: the join below then has a plain shuffle on both sides, which Spark may split where one text has many copies
     reached = cut(classes.join(labels, "id", "left").select("set_key", F.coalesce("comp", "id").alias("class")), "classes")
     discard(sets, known, pivots, shared)
