@@ -12,14 +12,17 @@ from narrowreal.llm.common import cut, held_out, scratch_path, table
 
 
 def op1_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """page_id, url, text and n_chars of every page; null or empty html gives an empty text."""
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, n_lines before, n_chars and text_sha256 after, of every document; null text counts as empty with no lines."""
     return line_dedup.report(table(spark, sf_dir, "documents"))
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, held_out, score and predicted of every document; null or empty text gets the model's bias. A null doc_id is held out of learning."""
     docs = table(spark, sf_dir, "documents")
     model = toxicity.train(docs, table(spark, sf_dir, "labels"))
     scored = toxicity.score(docs, model)
@@ -27,11 +30,13 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, n_shingles, component_id and kept of every document; a null doc_id is alone in a null component and kept."""
     found = near_duplicates.find(table(spark, sf_dir, "documents"), size=2, percent=80)
     return found.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def op3_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of every text and of its edited text; null text is empty, a null doc_id comes first."""
     return fingerprint.fingerprint_pairs(table(spark, sf_dir, "documents"))
 
 
@@ -44,6 +49,7 @@ def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ids of every text are written to the store, verified and read back as digests; null text is the end id alone."""
     folder = scratch_path(spark, "tokens")
     token_store.write(table(spark, sf_dir, "documents"), folder, tokenizer_text())
     return token_store.read_digests(spark, folder)
@@ -60,14 +66,17 @@ def tokenizer_text(path: str | None = None) -> str:
 
 
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """n_words, n_hit, n_items, items_sha256 and contaminated of every document; null text has no words and is clean."""
     return decontaminate.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ids of every text and the text decoded from them, as digests; null text has no ids."""
     return bpe.round_trip(table(spark, sf_dir, "documents"), bpe.Vocabulary(tokenizer_text()), ["doc_id"])
 
 
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, held_out, score and predicted of every document; null or empty text has a score too. A null doc_id is held out of learning."""
     docs = table(spark, sf_dir, "documents")
     machine = quality.train(docs, table(spark, sf_dir, "labels"))
     scored = quality.score(docs.select("doc_id", "text"), machine)
@@ -89,4 +98,4 @@ FROM f
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_warc": OP4_SQL, "op8_decontaminate": decontaminate.SQL}
+    return {"op2_near_duplicates": near_duplicates.SQL, "op4_warc": OP4_SQL, "op6_line_dedup": line_dedup.SQL, "op8_decontaminate": decontaminate.SQL}

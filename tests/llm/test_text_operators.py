@@ -114,7 +114,8 @@ def test_fingerprints(spark):
 
 
 def brute_lines(texts):
-    sets, out = [], []
+    """Every line with a word goes if an earlier one's set is alike."""
+    sets, out = {}, []  # by size, to skip sets that cannot be alike
     for t in texts:
         if t is None:
             out.append(None)
@@ -122,11 +123,11 @@ def brute_lines(texts):
         keep = []
         for line in t.split("\n"):
             s = frozenset(x for x in re.split("[ \t-\r]+", line.lower()) if x)
-            gone = len(s) >= 3 and any(100 * len(s & o) >= 80 * len(s | o) for o in sets if min(len(s), len(o)) * 100 >= 80 * max(len(s), len(o)))
-            if len(s) >= 3:
-                sets.append(s)
-            if not gone:
+            near = (o for m, of in sets.items() if 100 * min(m, len(s)) >= 80 * max(m, len(s)) for o in of)
+            if not s or not any(100 * len(s & o) >= 80 * len(s | o) for o in near):
                 keep.append(line)
+            if s:
+                sets.setdefault(len(s), set()).add(s)
         out.append("\n".join(keep))
     return out
 
@@ -171,7 +172,7 @@ def test_decontamination(spark):
     clean = decontaminate.clean(docs, bench)
     assert clean.columns == docs.columns
     assert {r.doc_id for r in clean.collect()} == {g[0] for g in got if not g[5]}
-    shuffled = decontaminate.hits(docs.select("doc_id", "text"), bench, broadcast_chars=0)
+    shuffled = decontaminate.hits(docs.select("doc_id", "text"), bench, broadcast_bytes=0, broadcast_rows=0)
     assert {(r.doc_id, r.n_hit) for r in shuffled.collect()} == {(g[0], g[2]) for g in got}
     assert decontaminate.report(docs, bench.where("false")).where("n_hit > 0").count() == 0
     assert decontaminate.report(docs.where("false"), bench).count() == 0
@@ -252,7 +253,7 @@ def test_pipeline_stages(spark):
         if name == "line_dedup":
             assert [got[i].text for i in order] == brute_lines([rows[i].text for i in order])
         if name == "near_dedup":
-            _, label = brute_components([rows[i].text for i in order], 5)
+            _, label = brute_components([rows[i].text for i in order], 2)
             assert sorted(got) == [i for k, i in enumerate(order) if label[k] == k]
         if name == "decontaminate":
             bad = _duck(f"SELECT doc_id FROM ({decontaminate.SQL}) WHERE contaminated", documents=before, benchmark=table(spark, SF, "benchmark"))
