@@ -26,8 +26,8 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates (five-word shingles, 0.8) stays."""
-    return near_duplicates.keep_one(docs, size=5, percent=80)
+    """One document of each group of near duplicates (two-word shingles as in op2_near_duplicates, 0.8) stays."""
+    return near_duplicates.keep_one(docs, size=2, percent=80)
 
 
 def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
