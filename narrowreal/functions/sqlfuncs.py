@@ -1,4 +1,4 @@
-"""The codec as SQL functions: scalar Arrow functions, a grouped vote and a table function over segments."""
+"""The codec as SQL functions: scalar Arrow functions, a grouped vote on counts and a table function over segments."""
 
 from __future__ import annotations
 
@@ -9,7 +9,6 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, IntegerType, LongType, StructType
 
 from narrowreal.functions.precision import fraction_bits
-from narrowreal.plans.sparse import vote
 
 
 @F.pandas_udf(LongType())
@@ -26,9 +25,14 @@ def nr_decode(code: pd.Series, p: pd.Series) -> pd.Series:
 
 
 @F.pandas_udf(IntegerType())
-def nr_vote(plane: pd.Series) -> int:
-    """Majority candidate of a group's bytes."""
-    return vote(plane.dropna().to_numpy(np.uint8))[0]
+def nr_vote(plane: pd.Series, times: pd.Series) -> int | None:
+    """The most frequent of a group's values, the least of equally frequent ones, from the values and how often each occurs; null is one of them and comes last.
+
+    A majority vote names the winner only where it has more than half of the rows, so the counts decide here.
+    """
+    counts = times.groupby(plane, dropna=False).sum().sort_index(na_position="last")
+    won = counts.index[counts.to_numpy().argmax()] if len(counts) else None
+    return None if pd.isna(won) else int(won)
 
 
 @F.udtf(returnType=StructType().add("row_id", LongType()).add("value", DoubleType()))

@@ -550,7 +550,8 @@ def r_udf_scalar(spark, sf):
 
 @query("r_udf_grouped", "SELECT event_type, CAST(first(b ORDER BY c DESC, b) AS INTEGER) AS voted FROM (SELECT event_type, CAST(floor(value) AS BIGINT) % 256 AS b, count(*) AS c FROM events GROUP BY ALL) GROUP BY event_type")
 def r_udf_grouped(spark, sf):
-    return table(spark, sf, "events").withColumn("b", (F.floor("value") % 256).cast("int")).groupBy("event_type").agg(sqlfuncs.nr_vote("b").alias("voted"))
+    counted = table(spark, sf, "events").groupBy("event_type", (F.floor("value") % 256).cast("int").alias("b")).agg(F.count("*").alias("c"))
+    return counted.groupBy("event_type").agg(sqlfuncs.nr_vote("b", "c").alias("voted"))  # at most 512 counts a group reach the function
 
 
 @query("r_udtf_unpack", "SELECT event_id AS row_id, value FROM events")
