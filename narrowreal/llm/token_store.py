@@ -85,19 +85,26 @@ def merkle(digests: list[bytes]) -> bytes:
 
 
 class _Words(dict):
-    """Ids of words, as bytes; a word that is missing is encoded by the library and kept, up to ``keep`` of them."""
+    """Ids of words, as bytes; a word that is missing is encoded by the library and kept, up to ``keep`` of them.
+
+    Words are kept in two generations of half that size. When the younger one is full, it becomes the older one, and words that are met
+    again come back from there, so words in use are not encoded anew.
+    """
 
     def __init__(self, model, vocab: bpe.Vocabulary, keep: int):
-        self.tokenize, self.keep, self.vocab = model.tokenize, keep, vocab
+        self.tokenize, self.keep, self.vocab, self.older = model.tokenize, keep, vocab, {}
         self.symbols = {b: c for b, c in enumerate(bpe.byte_symbols()) if chr(b) != c}
 
     def __missing__(self, word) -> bytes:
         if isinstance(word, int):  # an added token
             return array("I", [word]).tobytes()
-        if len(self) >= self.keep:
+        if len(self) >= self.keep // 2:
+            self.older = dict(self)
             self.clear()
-        seen = word if word.isascii() and word.isprintable() else word.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.symbols)
-        ids = self[word] = array("I", [t.id for t in self.tokenize(seen)]).tobytes()
+        if (ids := self.older.get(word)) is None:
+            seen = word if word.isascii() and word.isprintable() else word.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.symbols)
+            ids = array("I", [t.id for t in self.tokenize(seen)]).tobytes()
+        self[word] = ids
         return ids
 
 
@@ -129,6 +136,7 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
         vocab, text = shared.value
         encoder, gears = bpe.kept(LibraryEncoder, vocab, text), _gears(vocab.size)
         part, row, seen = TaskContext.get().partitionId(), 0, set()
+        end = np.array([end_id], "<u4").tobytes()
         names = ["kind", "key", "doc_id", "n", "sizes", "body"]
 
         def out(rows, ids):
@@ -141,18 +149,18 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None
             id_column, rows, at = b.column("doc_id"), [], []
             size = 0
             for i, raw in enumerate(encoder.batch(b.column("text").to_pylist())):
-                ids = np.append(np.frombuffer(raw, "<u4"), np.uint32(end_id))
+                raw += end
+                ids, view = np.frombuffer(raw, "<u4"), memoryview(raw)
                 ends = cuts(ids, gears)
                 digests, start = [], 0
                 for e in ends:
-                    piece = ids[start:e]
-                    digest = hashlib.sha256(piece.astype("<u4").tobytes()).digest()
+                    digest = hashlib.sha256(view[4 * start : 4 * e]).digest()
                     digests.append(digest)
                     if digest not in seen:
                         if len(seen) > 500_000:
                             seen.clear()
                         seen.add(digest)
-                        body = piece.astype("<u2" if vocab.size <= 65536 else "<u4").tobytes()
+                        body = ids[start:e].astype("<u2" if vocab.size <= 65536 else "<u4").tobytes()
                         rows.append((CHUNK, digest, e - start, None, body))
                         at.append(None)
                         size += len(body)
