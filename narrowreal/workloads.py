@@ -270,7 +270,8 @@ _TIMED = ("encode", "decode", "eq_low", "gt_low", "eq_high", "gt_high", "max", "
 def _measure(spark, sf, names, codecs=None, asked: tuple[str, ...] | None = None, least: float = 0.002) -> DataFrame:
     """All rows of each view go through the codecs in segments of SPAN keys, a group each; bytes and seconds are added up.
 
-    The constants of the filters are the view's most frequent and largest value. A codec works where it holds every segment.
+    The constants of the filters are the view's most frequent and largest value. A codec works where it holds every segment. Only keys and
+    values are shuffled, to as many tasks as Spark is set to: their work is not told by their bytes.
     """
     schema = "dataset string, codec string, n long, workable boolean, raw_bytes long, encoded_bytes long, " + ", ".join(f"{x}_s double" for x in _TIMED)
     cols = [c.split()[0] for c in schema.split(", ")]
@@ -279,19 +280,19 @@ def _measure(spark, sf, names, codecs=None, asked: tuple[str, ...] | None = None
         import pandas as pd
         import pyarrow as pa
 
-        name = t["dataset"][0].as_py()
+        at = t["at"][0].as_py()
+        name = names[at]
         v = t.sort_by([("row_id", "ascending"), ("v", "ascending")])["v"].to_numpy()
-        got = metrics.measure(v, t["p"][0].as_py(), codecs, least, asked, t["common"][0].as_py(), t["top"][0].as_py(), t["low"][0].as_py())
+        got = metrics.measure(v, ps[at], codecs, least, asked, *limits[at])
         got = pd.DataFrame([{"dataset": name} | r for r in got]).reindex(columns=cols)
         got["encoded_bytes"] = got["encoded_bytes"].astype("Int64")
         return pa.Table.from_pandas(got, preserve_index=False).cast(pa.schema([(c, k) for c, k in zip(cols, [pa.string(), pa.string(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()] + [pa.float64()] * len(_TIMED))]))
 
-    def rows(n):
-        df = view(spark, sf, n)
-        constants = df.groupBy("v").count().agg(F.max_by("v", F.struct("count", -F.col("v"))).alias("common"), F.max("v").alias("top"), F.min("v").alias("low"))
-        return df.select(F.lit(n).alias("dataset"), F.lit(digits(n)).alias("p"), F.expr(f"row_id div {SPAN}").alias("seg"), "row_id", "v").crossJoin(F.broadcast(constants))  # one row
-
-    got = union([rows(n) for n in names]).groupBy("dataset", "seg").applyInArrow(work, schema)
+    views, ps = [view(spark, sf, n) for n in names], [digits(n) for n in names]
+    constants = [df.groupBy("v").count().agg(F.lit(i).alias("at"), F.max_by("v", F.struct("count", -F.col("v"))).alias("common"), F.max("v").alias("top"), F.min("v").alias("low")) for i, df in enumerate(views)]
+    limits = {r["at"]: (r.common, r.top, r.low) for r in union(constants).collect()}  # a row a view
+    rows = union([df.select(F.lit(i).alias("at"), F.expr(f"row_id div {SPAN}").alias("seg"), "row_id", "v") for i, df in enumerate(views)])
+    got = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "at", "seg").groupBy("at", "seg").applyInArrow(work, schema)
     whole = lambda c: F.when(F.bool_and("workable"), F.sum(c)).alias(c)
     got = got.groupBy("dataset", "codec").agg(F.sum("n").alias("n"), F.bool_and("workable").alias("workable"), F.sum("raw_bytes").alias("raw_bytes"), whole("encoded_bytes"), *(whole(f"{x}_s") for x in _TIMED))
     speeds = [(F.col("raw_bytes") / 1e6 / F.col(f"{x}_s")).alias(f"{x}_mbs") for x in _TIMED]
