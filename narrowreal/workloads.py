@@ -355,7 +355,7 @@ def w_query_speed(spark, sf):
 
 @query("w_radar")
 def w_radar(spark, sf):
-    rows = [r for r in _measure(spark, sf, STAND_INS).collect() if r.workable]  # a row a codec and data set
+    rows = [r for r in _measure(spark, sf, STAND_INS, asked=("decode", "eq_low", "eq_high", "max", "sum")).collect() if r.workable]  # a row a codec and data set
     results: dict = {}
     for r in rows:
         for dim, x in {"ratio": 1 / r.ratio if r.ratio else 8.0 * r.n, "encode": r.encode_mbs, "filter": r.eq_low_mbs, "high_filter": r.eq_high_mbs, "max": r.max_mbs, "sum": r.sum_mbs, "decode": r.decode_mbs}.items():

@@ -59,3 +59,18 @@ def test_a_segment_takes_no_loop_over_values():
         for _ in range(7):
             codec.decode(*data)
         assert time.process_time() - start < 1.5, name  # several seconds value by value
+
+
+def test_radar_measures_what_it_shows(spark, monkeypatch):
+    from narrowreal import workloads
+
+    asked, measure = [], workloads._measure
+
+    def spy(spark, sf, names, codecs=None, asked_=None, **more):
+        asked.append(more.get("asked"))
+        return measure(spark, sf, ("retail",), codecs, **more)
+
+    monkeypatch.setattr(workloads, "_measure", spy)
+    got = workloads.w_radar(spark, "/root/testdata/sf0.001").collect()
+    assert asked == [("decode", "eq_low", "eq_high", "max", "sum")]
+    assert {r.dimension for r in got} == {"ratio", "encode", "filter", "high_filter", "max", "sum", "decode"} and {r.codec for r in got} == set(CODECS)
