@@ -135,21 +135,41 @@ class Splitter:
         self.added = vocab.added
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(vocab.added, key=len, reverse=True))) + ")") if vocab.added else None
 
-    def words(self, text: str) -> list[str]:
-        """Words of a stretch of text, as the library's Unicode version has letters, numbers and lower case."""
+    def plain(self, text: str) -> tuple:
+        """``text`` normalised and in lower case, and what finds its words: nothing, if this Python's patterns take some characters for others."""
         if text.isascii():
-            return self.find_small(text.lower())
+            return text.lower(), self.find_small
         text = unicodedata.normalize("NFC", text).replace("Σ", "σ").lower()
         try:
             text.encode("latin-1")
-            return self.find_small(text)
+            return text, self.find_small
         except UnicodeEncodeError:
-            if not self.odd(text):
-                return self.find(text)
-        text = text.translate(self.lower)
+            return (text.translate(self.lower), None) if self.odd(text) else (text, self.find)
+
+    def words(self, text: str) -> list[str]:
+        """Words of a stretch of text, as the library's Unicode version has letters, numbers and lower case."""
+        text, find = self.plain(text)
+        if find:
+            return find(text)
         shown = "".join("!" if c in self.marks else c for c in text)
         return [text[m.start() : m.end()] for m in self.spans(shown)]
 
+    def parts(self, token: str) -> list[str]:
+        """Words of one of the ``tokens``."""
+        try:
+            token.encode("latin-1")
+            return self.find_small(token)
+        except UnicodeEncodeError:
+            return [token] if self.odd(token) else self.find(token)  # a word of an odd text is cut already
+
+    def tokens(self, text: str | None) -> list:
+        """As a call, but with words that no white space parts in one piece, where ``parts`` can cut it."""
+        if not text or self.cut and any(s in text for s in self.added):
+            return self(text)
+        plain, find = self.plain(text)
+        # Python also takes four separators for white space, which the patterns do not
+        return plain.split() if find and not any(c in plain for c in "\x1c\x1d\x1e\x1f") else self.words(text)
+
     def __call__(self, text: str | None) -> list:
         if not text:
             return []

@@ -20,7 +20,8 @@ recipes are found. ``restore`` gives the ids themselves. Joins by digest have pl
 split a chunk that a large part of the documents share.
 
 The tokenizers library encodes: its pre-tokenisation is reproduced and tested for every code point, its model
-encodes each distinct word, and a bounded memory keeps words met before.
+encodes each distinct word, and a bounded memory keeps words met before. No word holds white space, so texts are cut there first, and only
+tokens that the memory lacks are cut into words.
 
 Defined cases: null or empty text is the end id alone; rows with equal doc_id keep their own recipes, in the order of
 a digest of their ids; a null doc_id comes first; an empty table gives empty folders with the schema; extra columns are
@@ -43,6 +44,8 @@ from narrowreal.llm import bpe
 #: Fixed values of the file format.
 WINDOW, MEAN, LEAST, MOST = 16, 256, 64, 2048
 RECIPE, CHUNK = 0, 1
+#: Tokens of several words and of more characters than this are not kept in memory.
+LONGEST = 40
 MANIFEST, STORE = "shard int, documents long, ids long, first long, root binary", "root binary, shards long"
 
 
@@ -85,42 +88,52 @@ def merkle(digests: list[bytes]) -> bytes:
 
 
 class _Words(dict):
-    """Ids of words, as bytes; a word that is missing is encoded by the library and kept, up to ``keep`` of them.
+    """Ids of tokens, which are what stands between white space, as bytes.
 
-    Words are kept in two generations of half that size. When the younger one is full, it becomes the older one, and words that are met
-    again come back from there, so words in use are not encoded anew.
+    A token that is one word and missing is encoded by the library and kept; one of several words has the ids of these, and is kept once the
+    memory knew them all. At most ``keep`` tokens are kept, in two generations of half that size. When the younger one is full, it becomes the older
+    one, and tokens that are met again come back from there, so those in use are not encoded anew.
     """
 
-    def __init__(self, model, vocab: bpe.Vocabulary, keep: int):
-        self.tokenize, self.keep, self.vocab, self.older = model.tokenize, keep, vocab, {}
+    def __init__(self, model, vocab: bpe.Vocabulary, parts, keep: int):
+        self.tokenize, self.keep, self.parts, self.older, self.encoded = model.tokenize, keep, parts, {}, 0
         self.symbols = {b: c for b, c in enumerate(bpe.byte_symbols()) if chr(b) != c}
-
-    def __missing__(self, word) -> bytes:
-        if isinstance(word, int):  # an added token
-            return array("I", [word]).tobytes()
+        self.packed = [array("I", [i]).tobytes() for i in range(vocab.size)]
+
+    def __missing__(self, token) -> bytes:
+        if isinstance(token, int):  # an added token
+            return self.packed[token]
+        if (ids := self.older.get(token)) is None:
+            if not (token.isascii() and token.isalpha()) and len(words := self.parts(token)) > 1:
+                before = self.encoded
+                ids = b"".join([self[w] for w in words])
+                if self.encoded > before or len(token) > LONGEST:
+                    return ids
+            else:
+                seen = token if token.isascii() and token.isprintable() else token.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.symbols)
+                packed = self.packed
+                ids = b"".join([packed[t.id] for t in self.tokenize(seen)])
+                self.encoded += 1
         if len(self) >= self.keep // 2:
             self.older = dict(self)
             self.clear()
-        if (ids := self.older.get(word)) is None:
-            seen = word if word.isascii() and word.isprintable() else word.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.symbols)
-            ids = array("I", [t.id for t in self.tokenize(seen)]).tobytes()
-        self[word] = ids
+        self[token] = ids
         return ids
 
 
 class LibraryEncoder:
     """Encodes words with the tokenizers library's model."""
 
-    def __init__(self, vocab: bpe.Vocabulary, text: str, keep: int = 600_000):
+    def __init__(self, vocab: bpe.Vocabulary, text: str, keep: int = 800_000):
         from tokenizers import Tokenizer
 
         self.vocab, self.split = vocab, bpe.Splitter(vocab)
-        self.known = _Words(Tokenizer.from_str(text).model, vocab, keep)
+        self.known = _Words(Tokenizer.from_str(text).model, vocab, self.split.parts, keep)
 
     def batch(self, texts: list[str | None]):
-        known = self.known
+        known = self.known.__getitem__
         for t in texts:
-            yield b"".join([known[w] for w in self.split(t)])
+            yield b"".join(map(known, self.split.tokens(t)))
 
 
 def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2) -> None:
