@@ -264,18 +264,22 @@ class Encoder:
     def encode_words(self, words: set[str]) -> list[bytes]:
         return [ids.astype("<u4").tobytes() for ids in merge_words([w.encode("utf-8", "surrogatepass") for w in words], self.vocab)]
 
-    def batch(self, texts: list[str | None], chars: int = 4_000_000):
-        """The ids of each text, as bytes; words are merged together for about ``chars`` characters of text."""
+    def batch(self, texts, chars: int = 1_000_000):
+        """The ids of each text, as bytes; words are merged together for about ``chars`` characters of text, and no more texts are held at once."""
         held: list = []
         size = 0
-        for k, t in enumerate(texts):
+        for t in texts:
             held.append(self.split(t))
             size += len(t or "")
-            if size >= chars or k == len(texts) - 1:
-                self._learn(set(chain.from_iterable(held)))
-                for p in held:
-                    yield b"".join([self.known[w] for w in p])
+            if size >= chars:
+                yield from self._ids(held)
                 held, size = [], 0
+        yield from self._ids(held)
+
+    def _ids(self, held: list[list]):
+        self._learn(set(chain.from_iterable(held)))
+        for p in held:
+            yield b"".join([self.known[w] for w in p])
 
 
 _KEPT: dict = {}
@@ -309,7 +313,7 @@ def with_ids(docs: DataFrame, vocab: Vocabulary, finish, schema: str, keep: list
         encoder = kept(Encoder, vocab)
         added = [to_arrow_schema(out).field(i) for i in range(len(keep), len(out))]
         for b in batches:
-            rows = [finish(ids, vocab) for ids in encoder.batch(b.column("text").to_pylist())]
+            rows = [finish(ids, vocab) for ids in encoder.batch(t.as_py() for t in b.column("text"))]
             new = [pa.array([r[i] for r in rows], f.type) for i, f in enumerate(added)]
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in keep), *new], out.names)
 
