@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from narrowreal.llm.common import cut, discard
+from narrowreal.llm.common import cut, discard, release
 
 SIDE, ROWS = 10, 2
 BLOCK, ROUNDS = 128, 3
@@ -267,6 +267,7 @@ def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     tensor = F.expr("flatten(transform(a, (x, i) -> transform(b, (y, j) -> xxhash64(x, y, i, j))))")
     keys = classes.select("id", "n", F.explode_outer(tensor).alias("key")).select("key", "id", "n")
     shared = cut(_shared_keys(keys), "shared-keys")
+    release(docs.sparkSession)
     wanted = shared.select("id").distinct()
     id_type = docs.schema["doc_id"].dataType.simpleString()
 
@@ -285,9 +286,11 @@ def find(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     pivots = cut(known.join(best, "key").groupBy("id").agg(F.max("l").alias("l"), F.first("n").alias("n")).select("id", "n", F.col("l.v").alias("pivot"), F.col("l.m").alias("m")), "pivots")
     pairs = pivots.where("id <> pivot").where(_fits("n", "m", percent)).select(F.greatest("id", "pivot").alias("u"), F.least("id", "pivot").alias("v")).distinct()
     links = cut(_confirmed(pairs, sets, percent), "pivot-links")
+    release(docs.sparkSession)
     labels = pivots.select("id", "pivot").join(components(links), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
     labels = cut(labels, "labels")
     for turn in range(ROUNDS + 2):
+        release(docs.sparkSession)
         alive = cut(_split_buckets(known, labels), "split-buckets")
         if alive.isEmpty():  # every bucket is in one component
             break
